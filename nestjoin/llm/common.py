@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 #: Bytes of one Arrow batch sent to Python; bounds a worker's memory whatever the length of the texts.
-BATCH_BYTES = 16 << 20
+BATCH_BYTES = 8 << 20
 #: The ASCII white space that separates words in the contracts.
 SPACES = r"[\x20\x09-\x0D]"
 
@@ -111,9 +111,30 @@ def mix(h: np.ndarray) -> np.ndarray:
         return h ^ (h >> np.uint64(32))
 
 
+#: Bytes whose words are found at once; bounds the working memory (a single longer word is taken whole).
+CHUNK = 1 << 20
+
+
 def words_of(data: bytes, separators: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Starts, ends and 64-bit hashes of the maximal runs of bytes that aren't `separators` (a table of 256 booleans)."""
-    raw = np.frombuffer(data, np.uint8)
+    raw, at, found = np.frombuffer(data, np.uint8), 0, []
+    while at < len(raw):
+        to, step = min(len(raw), at + CHUNK), CHUNK
+        while to < len(raw):
+            back = np.flatnonzero(separators[raw[max(at, to - step) : to]])
+            if len(back):
+                to = max(at, to - step) + int(back[-1]) + 1
+                break
+            to, step = min(len(raw), to + step), step * 2
+        starts, ends, hashes = _words(raw[at:to], separators)
+        found.append((starts + at, ends + at, hashes))
+        at = to
+    if not found:
+        return np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, np.uint64)
+    return tuple(np.concatenate(x) for x in zip(*found, strict=True))
+
+
+def _words(raw: np.ndarray, separators: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     inside = np.zeros(len(raw) + 2, np.int8)
     inside[1:-1] = ~separators[raw]
     edges = np.diff(inside)
