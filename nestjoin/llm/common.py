@@ -21,11 +21,17 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def cut(df: DataFrame) -> DataFrame:
-    """Cut the lineage with a reliable checkpoint in the shared folder that the session names (a temporary one only where it names none)."""
-    context = df.sparkSession.sparkContext
+def shared_folder(spark: SparkSession) -> str:
+    """The checkpoint folder that all machines share; where the session names none (as in tests), a temporary one is set."""
+    context = spark.sparkContext
     if context.getCheckpointDir() is None:
-        context.setCheckpointDir(context.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="nestjoin-ck-"))
+        context.setCheckpointDir(context.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="nestjoin-"))
+    return context.getCheckpointDir()
+
+
+def cut(df: DataFrame) -> DataFrame:
+    """Cut the lineage with a reliable checkpoint in the shared folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 
@@ -61,6 +67,19 @@ def map_texts(df: DataFrame, id_col: str, text_col: str, make: Callable[[], Call
     return map_arrow(narrow, work, schema)
 
 
+def filter_texts(df: DataFrame, text_col: str, make: Callable[[], Callable[[list[str]], list[bool]]]) -> DataFrame:
+    """The rows of `df`, all columns, whose text (null: empty) the function that `make()` returns keeps."""
+    at = df.columns.index(text_col)
+
+    def work(batches):
+        keeps = make()
+        for batch in batches:
+            if batch.num_rows:
+                yield batch.filter(pa.array(keeps([t or "" for t in batch.column(at).to_pylist()]), pa.bool_()))
+
+    return map_arrow(df, work, df.schema)
+
+
 def fold(id_col: Column, parts: int) -> Column:
     """crc32 of the id as text, modulo `parts`; null ids give null."""
     return F.crc32(id_col.cast("string")) % parts

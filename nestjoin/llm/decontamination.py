@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestjoin.llm.common import map_arrow, words_of
+from nestjoin.llm.common import filter_texts, map_arrow, words_of
 
 #: Bytes of benchmark text that are sent to the executors at once; a larger benchmark is matched in blocks.
 BLOCK_BYTES = 8 << 20
@@ -187,3 +187,18 @@ def proximity_matches(df: DataFrame, benchmark: DataFrame, span: int = 20, width
     for x in made[1:]:
         out = out.unionByName(x)
     return out.distinct().withColumnRenamed("id", id_col)
+
+
+def keep_clean(df: DataFrame, benchmark: DataFrame, width: int = 10, text_col: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
+    """The rows, all columns, in which no window of a benchmark item occurs; cases as in `decontaminate`."""
+    for windows in blocks(benchmark, width, item_col, item_text):
+        sent = df.sparkSession.sparkContext.broadcast(windows)
+
+        def clean(texts: list[str], sent=sent) -> list[bool]:
+            shard, keep = Shard(texts, sent.value), np.ones(len(texts), bool)
+            for w in shard.present():
+                keep[shard.doc[shard.phrase(w)]] = False
+            return keep.tolist()
+
+        df = filter_texts(df, text_col, lambda clean=clean: clean)
+    return df

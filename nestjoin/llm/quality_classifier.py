@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from nestjoin.llm.calibration import Isotonic
-from nestjoin.llm.common import cut, fold, map_arrow, map_texts, training_rows
+from nestjoin.llm.common import cut, filter_texts, fold, map_arrow, map_texts, training_rows
 
 #: Labelled documents that are learnt from at most, and random features.
 SAMPLE, FEATURES = 20_000, 256
@@ -112,3 +112,9 @@ def quality_scores(documents: DataFrame, labels: DataFrame, parts: int = 5, held
 
     out = map_texts(documents, id_col, text_col, make, [T.StructField("score", T.DoubleType())])
     return out.select(id_col, F.coalesce(fold(F.col(id_col), parts) == held, F.lit(False)).alias("held_out"), "score", F.when(F.col("score") >= limit, 1).otherwise(0).alias("predicted"))
+
+
+def keep_good(documents: DataFrame, labels: DataFrame, limit: float = 0.3, text_col: str = "text") -> DataFrame:
+    """The rows, all columns, that the classifier scores at `limit` or more; cases as in `quality_scores`."""
+    sent = documents.sparkSession.sparkContext.broadcast(fit(documents, labels))
+    return filter_texts(documents, text_col, lambda: lambda texts: (sent.value.score(np.array([statistics(t) for t in texts])) >= limit).tolist())

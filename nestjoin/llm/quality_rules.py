@@ -65,12 +65,12 @@ def js_distance(p: Column, q: Column) -> Column:
     return F.sqrt(F.greatest(total, F.lit(0.0)) / 2)
 
 
-def features(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
+def features(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", row: bool = False) -> DataFrame:
     """One row per document with its counts and histograms, without the text. Null texts are empty; a null or unknown
     language is its own group `other`, with the first words of all lists."""
     known = F.col(lang_col).isin(*COMMON_WORDS)
     t = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    base = df.select(F.col(id_col).alias("doc_id"), F.when(known, F.col(lang_col)).otherwise(F.lit("other")).alias("lang_key"), t.alias("t"), words(t).alias("w"))
+    base = df.select(*([F.struct("*").alias("row")] if row else []), F.col(id_col).alias("doc_id"), F.when(known, F.col(lang_col)).otherwise(F.lit("other")).alias("lang_key"), t.alias("t"), words(t).alias("w"))
     listed = F.lit(None)
     size = len(next(iter(COMMON_WORDS.values())))
     for lang, own in {**COMMON_WORDS, "other": [x for own in COMMON_WORDS.values() for x in own[: size // len(COMMON_WORDS)]]}.items():
@@ -81,7 +81,7 @@ def features(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang
     low = F.filter(F.transform("w", F.lower), lambda x: x.isin(*every))
     common = let(low, lambda c: F.transform(listed, lambda k: F.size(F.filter(c, lambda x: x == k))))
     return base.select(
-        "doc_id", "lang_key",
+        *(["row"] if row else []), "doc_id", "lang_key",
         F.size("w").cast("long").alias("n_words"),
         F.length(F.array_join("w", "")).cast("long").alias("word_chars"),
         count(SYMBOLS).cast("long").alias("n_symbols"),
@@ -93,31 +93,61 @@ def features(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang
     )
 
 
-def quality_verdicts(df: DataFrame, max_class: float = 0.16, max_common: float = 0.15, noise: float = 1.0, trim: float = 0.25, min_words: int = 50, max_repeat: int = 50, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> DataFrame:
-    """(id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, class_distance, word_distance, kept).
+CLASS_BINS, WORD_BINS = len(CLASSES) + 1, len(next(iter(COMMON_WORDS.values()))) + 1
 
-    The limit on words grows by `noise` / sqrt(n_words), as short texts are histograms of few words.
-    One pass over the texts (the narrow counts are checkpointed), two aggregations to a row a language, joined back as
-    at most five rows each. Documents below `min_words` are rejected by the length guard and are in no reference.
-    Null ids and repeated rows are judged row by row; an empty table gives an empty result.
-    """
-    n, m = len(CLASSES), len(next(iter(COMMON_WORDS.values())))
-    got = cut(features(df, id_col, text_col, lang_col))
-    shares = got.select(
+
+def shares(counted: DataFrame) -> DataFrame:
+    return counted.select(
         "*",
-        histogram([F.col("in_class")[i] for i in range(n)], F.col("n_chars")).alias("p_class"),
-        histogram([F.col("in_common")[i] for i in range(m)], F.col("n_words")).alias("p_common"),
+        histogram([F.col("in_class")[i] for i in range(CLASS_BINS - 1)], F.col("n_chars")).alias("p_class"),
+        histogram([F.col("in_common")[i] for i in range(WORD_BINS - 1)], F.col("n_words")).alias("p_common"),
     )
+
+
+def against(rows: DataFrame, reference: DataFrame) -> DataFrame:
+    """Adds class_distance and word_distance from the reference of the row's language (0 where there is none)."""
+    distance = lambda p, q: F.coalesce(js_distance(F.col(p), F.col(q)), F.lit(0.0))
+    joined = rows.join(F.broadcast(reference), F.col("lang_key") == F.col("ref_lang"), "left")
+    return joined.withColumns({"class_distance": distance("p_class", "q_class"), "word_distance": distance("p_common", "q_common")}).drop("ref_lang", "q_class", "q_common")
+
+
+def references(rows: DataFrame, min_words: int = 50, trim: float = 0.25) -> DataFrame:
+    """(ref_lang, q_class, q_common): mean shares by language, at most five rows; refitted on what lies within `trim` of a first mean."""
     means = lambda c, k: F.array(*[F.avg(F.col(c)[i]) for i in range(k)])
-    reference = lambda rows: F.broadcast(rows.groupBy(F.col("lang_key").alias("ref_lang")).agg(means("p_class", n + 1).alias("q_class"), means("p_common", m + 1).alias("q_common")))
-    distances = {"class_distance": F.coalesce(js_distance(F.col("p_class"), F.col("q_class")), F.lit(0.0)), "word_distance": F.coalesce(js_distance(F.col("p_common"), F.col("q_common")), F.lit(0.0))}
-    against = lambda rows: shares.join(reference(rows), F.col("lang_key") == F.col("ref_lang"), "left").withColumns(distances)
-    long_enough = F.col("n_words") >= min_words
-    near = against(shares.where(long_enough)).where(long_enough & (F.col("class_distance") <= trim) & (F.col("word_distance") <= trim))
-    joined = against(near.drop("ref_lang", "q_class", "q_common", *distances))
+    mean = lambda x: x.groupBy(F.col("lang_key").alias("ref_lang")).agg(means("p_class", CLASS_BINS).alias("q_class"), means("p_common", WORD_BINS).alias("q_common"))
+    guarded = rows.where(F.col("n_words") >= min_words)
+    near = against(guarded, mean(guarded)).where((F.col("class_distance") <= trim) & (F.col("word_distance") <= trim))
+    return mean(near)
+
+
+def judged(rows: DataFrame, reference: DataFrame, max_class: float = 0.16, max_common: float = 0.15, noise: float = 1.0, min_words: int = 50, max_repeat: int = 50) -> DataFrame:
+    """Adds base_failed and kept. The limit on words grows by `noise` / sqrt(n_words), as short texts are histograms of few words."""
     failed = (F.col("n_words") < min_words) | (100 * F.col("n_repeat_words") > max_repeat * F.col("n_words"))
-    return joined.select(
-        F.col("doc_id").alias(id_col), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words",
-        failed.alias("base_failed"),
-        "class_distance", "word_distance",
-    ).withColumn("kept", ~F.col("base_failed") & (F.col("class_distance") <= max_class) & (F.col("word_distance") <= max_common + noise / F.sqrt("n_words")))
+    near = (F.col("class_distance") <= max_class) & (F.col("word_distance") <= max_common + noise / F.sqrt(F.greatest("n_words", F.lit(1))))
+    return against(rows, reference).withColumn("base_failed", failed).withColumn("kept", ~F.col("base_failed") & near)
+
+
+def quality_verdicts(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", **limits) -> DataFrame:
+    """(id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, class_distance, word_distance, kept).
+
+    One pass over the texts (the narrow counts are checkpointed), aggregations to a row a language, joined back as at most
+    five rows. Documents below the length guard are rejected and are in no reference. Null ids and repeated rows are
+    judged row by row; an empty table gives an empty result.
+    """
+    rows = shares(cut(features(df, id_col, text_col, lang_col)))
+    return judged(rows, references(rows), **limits).select(
+        F.col("doc_id").alias(id_col), "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "class_distance", "word_distance", "kept"
+    )
+
+
+def barrier(df: DataFrame) -> DataFrame:
+    """The same rows; expressions below are computed once a row, as the optimiser doesn't copy them up through a generator."""
+    return df.select(F.explode(F.array(F.struct("*"))).alias("all")).select("all.*")
+
+
+def keep_good(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", **limits) -> DataFrame:
+    """The rows, all columns, that the rules keep: no shuffle of texts, which are read once for the references and once to be judged."""
+    counted = features(df, id_col, text_col, lang_col).select("lang_key", "n_words", "n_chars", "in_class", "in_common")  # what repeats isn't counted here
+    reference = cut(references(barrier(shares(barrier(counted)))))
+    rows = barrier(shares(barrier(features(df, id_col, text_col, lang_col, row=True))))
+    return barrier(judged(rows, reference, **limits).select("row", "kept")).where("kept").select("row.*")

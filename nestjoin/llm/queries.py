@@ -6,9 +6,12 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nestjoin.llm import decontamination, mixing, quality_classifier, quality_rules, simhash, tokens, toxicity
+from nestjoin.llm import decontamination, html_text, lm_score, mixing, quality_classifier, quality_rules, simhash, tokens, toxicity, url_filter
 from nestjoin.llm.common import table
 
+#: The rules of the URL query.
+URL_RULES = [("allow", "com/"), ("block", "example.com/en/"), ("allow", "www.example.com/en/"), ("block", "net/es/"), ("block", "net/fr/")]
+
 Query = Callable[[SparkSession, str], DataFrame]
 
 
@@ -30,6 +33,18 @@ def op3_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op4_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return url_filter.url_verdicts(table(spark, sf_dir, "pages"), URL_RULES)
+
+
+def op5_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_text.main_text(table(spark, sf_dir, "pages"))
+
+
+def op6_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lm_score.backoff_scores(table(spark, sf_dir, "documents"))
+
+
 def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_classifier.quality_scores(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
@@ -47,7 +62,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_token_counts, op2_quality_rules, op3_mixing, op7_quality_classifier, op8_decontamination, op9_simhash, op10_toxicity)}
+    return {f.__name__: f for f in (op1_token_counts, op2_quality_rules, op3_mixing, op4_url_filter, op5_html_text, op6_lm_score, op7_quality_classifier, op8_decontamination, op9_simhash, op10_toxicity)}
 
 
 def oracle_sql() -> dict[str, str]:

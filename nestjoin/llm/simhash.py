@@ -14,6 +14,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
@@ -46,6 +47,30 @@ def fingerprints(df: DataFrame, width: int = 3, id_col: str = "doc_id", text_col
     return map_texts(df, id_col, text_col, lambda: lambda texts: [[fingerprint(t, width) for t in texts]], [T.StructField("fp", T.LongType())])
 
 
+#: MinHash signs of a text (one byte each) and pairs of them that are the bands of the similarity mode.
+SIGNS, BANDS = 64, 6
+_MULTIPLY = np.array([(0x9E3779B97F4A7C15 * (2 * k + 3) ^ (k << 40)) & (2**64 - 1) | 1 for k in range(SIGNS)], np.uint64)
+
+
+def sketch(text: str, width: int) -> tuple[int, list[int], bytes]:
+    """Fingerprint, band keys and MinHash signs of the word shingles (the whole sequence if shorter; one empty shingle if none)."""
+    import xxhash
+
+    w = text.encode().lower().split()
+    pieces = map(b" ".join, zip(*[w[i:] for i in range(width)], strict=False)) if len(w) >= width else [b" ".join(w)]
+    digest = xxhash.xxh64_intdigest
+    h = np.array([digest(x, 42) for x in pieces], np.uint64)
+    least = np.full(SIGNS, ~np.uint64(0))
+    with np.errstate(over="ignore"):
+        for a in range(0, len(h), 4096):
+            x = h[a : a + 4096, None] * _MULTIPLY
+            least = np.minimum(least, (x ^ (x >> np.uint64(31))).min(axis=0))
+        bands = (least[: 2 * BANDS : 2] * np.uint64(31) ^ least[1 : 2 * BANDS : 2] * np.uint64(0x9E3779B97F4A7C15)).view(np.int64)
+    bits = np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+    fp = int(np.packbits(np.add.reduce(bits, axis=0, dtype=np.uint32) * 2 > len(h), bitorder="little").view(np.int64)[0])
+    return fp, bands.tolist(), (least >> np.uint64(20)).astype(np.uint8).tobytes()
+
+
 # --- bit-sliced comparison -------------------------------------------------------------------------------------------
 
 
@@ -86,8 +111,11 @@ def within(queries: np.ndarray, members: np.ndarray, radius: int) -> np.ndarray:
     return out
 
 
-def forest(fps: np.ndarray, radius: int) -> list[tuple[int, int]]:
-    """Edges (member, root) of a spanning forest of the links among `fps`, compared block by block."""
+def forest(fps: np.ndarray, radius: int, group: np.ndarray | None = None, signs: np.ndarray | None = None, share: float = 0.0) -> list[tuple[int, int]]:
+    """Edges (member, root) of a spanning forest of the links among `fps`, compared block by block.
+
+    With `group` and `signs`, links join members of one group only, whose MinHash signs agree in `share` of places.
+    """
     root = np.arange(len(fps))
 
     def find(i: int) -> int:
@@ -101,9 +129,14 @@ def forest(fps: np.ndarray, radius: int) -> list[tuple[int, int]]:
             hit = within(fps[a : a + BLOCK], fps[b : b + BLOCK], radius)
             if a == b:
                 hit = np.triu(hit, 1)
+            if group is not None:
+                hit &= group[a : a + BLOCK, None] == group[None, b : b + BLOCK]
             for i in np.flatnonzero(hit.any(axis=1)):
                 r = find(a + int(i))
-                for j in np.unique(root[b + np.flatnonzero(hit[i])]):
+                js = b + np.flatnonzero(hit[i])
+                if signs is not None:
+                    js = js[(signs[js] == signs[a + int(i)]).mean(axis=1) >= share]
+                for j in np.unique(root[js]):
                     s = find(int(j))
                     if s != r:
                         root[max(r, s)] = min(r, s)
@@ -141,13 +174,31 @@ def links(classes: DataFrame, radius: int = 2) -> DataFrame:
         finer.append(F.when(F.col("t") == i, F.array(*[key([(b, 1) for b in rest[cuts[j] : cuts[j + 1]]]) for j in range(radius + 1)])))
     warm = keyed.join(hot, ["t", "k"], "left_anti").select("t", "k", F.lit(-1).alias("t2"), F.lit(0).cast("long").alias("k2"), "fp", "rep")
     dealt = keyed.join(hot, ["t", "k"], "left_semi").select("t", "k", F.posexplode(F.coalesce(*finer)).alias("t2", "k2"), "fp", "rep")
-    grouped = warm.unionByName(dealt).repartition("t", "k", "t2", "k2").sortWithinPartitions("t", "k", "t2", "k2", "fp")
+    return compared(warm.unionByName(dealt), radius)
+
+
+def banded_links(classes: DataFrame, radius: int, share: float) -> DataFrame:
+    """As `links`, for `classes` (fp, rep, bands, signs): members of a band are compared, by distance and by MinHash signs.
+
+    A hot band is dealt into chunks of about HOT rows, and each pair of chunks is a group: exact, in many tasks.
+    """
+    keyed = classes.select("fp", "rep", "signs", F.posexplode("bands").alias("t", "k"))
+    hot = keyed.groupBy("t", "k").agg(F.ceil(F.count("*") / HOT).alias("chunks")).where("chunks > 1")
+    warm = keyed.join(hot, ["t", "k"], "left_anti").select("t", "k", F.lit(0).alias("t2"), F.lit(0).cast("long").alias("k2"), "fp", "rep", "signs")
+    dealt = keyed.join(hot, ["t", "k"]).withColumn("own", F.pmod(F.xxhash64("rep"), F.col("chunks"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
+    dealt = dealt.select("t", "k", F.least("own", "other").cast("int").alias("t2"), F.greatest("own", "other").alias("k2"), "fp", "rep", "signs")
+    return compared(warm.unionByName(dealt), radius, share)
+
+
+def compared(keyed: DataFrame, radius: int, share: float | None = None) -> DataFrame:
+    """Spanning forests of the links in groups of equal (t, k, t2, k2), as edges (u, v)."""
+    grouped = keyed.repartition("t", "k", "t2", "k2").sortWithinPartitions("t", "k", "t2", "k2", "fp")
 
     def work(batches):
         held: list[np.ndarray] = []
 
-        def edges(ks, fps, reps):
-            """Groups are packed into blocks: any pair within the radius is a link, whatever key it shares."""
+        def edges(ks, fps, reps, signs=None):
+            """Groups are packed into blocks; without signs any pair within the radius is a link, whatever key it shares."""
             if not len(fps):
                 return
             new = np.flatnonzero(np.r_[True, (ks[1:] != ks[:-1]).any(axis=1)])
@@ -164,8 +215,12 @@ def links(classes: DataFrame, radius: int = 2) -> DataFrame:
                         n += size[to]
                     to += 1
                 at, rows = to, np.concatenate(take)
-                u, first = np.unique(fps[rows], return_index=True)
-                found = forest(u, radius)
+                if share is None:
+                    u, first = np.unique(fps[rows], return_index=True)
+                    found = forest(u, radius)
+                else:
+                    first = np.arange(len(rows))
+                    found = forest(fps[rows], radius, np.repeat(np.arange(len(take)), [len(x) for x in take]), signs[rows], share)
                 if found:
                     r = reps[rows][first]
                     p, q = r[[i for i, _ in found]], r[[j for _, j in found]]
@@ -175,12 +230,16 @@ def links(classes: DataFrame, radius: int = 2) -> DataFrame:
             if not batch.num_rows:
                 continue
             ks = np.stack([batch.column(i).to_numpy(zero_copy_only=False).astype(np.int64) for i in range(4)], axis=1)
-            fps, reps = batch.column(4).to_numpy(zero_copy_only=False).view(np.uint64), batch.column(5).to_numpy(zero_copy_only=False)
+            rest = [batch.column(4).to_numpy(zero_copy_only=False).view(np.uint64), batch.column(5).to_numpy(zero_copy_only=False)]
+            if share is not None:
+                rest.append(np.frombuffer(b"".join(batch.column(6).to_pylist()), np.uint8).reshape(-1, SIGNS))
+            arrays = [ks, *rest]
             if held:
-                ks, fps, reps = (np.concatenate([x, y]) for x, y in zip(held, (ks, fps, reps), strict=True))
+                arrays = [np.concatenate([x, y]) for x, y in zip(held, arrays, strict=True)]
+            ks = arrays[0]
             last = len(ks) - int(np.argmax((ks[::-1] != ks[-1]).any(axis=1))) if (ks != ks[-1]).any() else 0
-            yield from edges(ks[:last], fps[:last], reps[:last])
-            held = [ks[last:], fps[last:], reps[last:]]
+            yield from edges(*(x[:last] for x in arrays))
+            held = [x[last:] for x in arrays]
         if held:
             yield from edges(*held)
 
@@ -225,3 +284,36 @@ def near_duplicates(df: DataFrame, width: int = 3, radius: int = 2, id_col: str
     roots = components(links(classes.where("rep is not null"), radius))
     named = classes.join(roots, F.col("rep") == F.col("node"), "left").select("fp", F.coalesce("root", "rep").alias("component_id"))
     return got.join(named, "fp").select(F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def keep_one(df: DataFrame, width: int = 5, radius: int = 14, share: float = 0.78, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The rows, all columns, with one row (the smallest id) of each group of near copies: word shingles of `width`, similarity 0.8.
+
+    At that similarity about ten of 64 bits differ, too many for tables of bits, so fingerprints meet in bands of two MinHash
+    values (six bands: 99.7 of 100 pairs at 0.8 meet). Bit-sliced distance then keeps the pairs within `radius`, and MinHash signs
+    confirm the similarity. Null texts are copies of empty ones; a row with a null id goes if a copy has an id;
+    repeated rows leave one.
+    """
+    fields = [T.StructField("fp", T.LongType()), T.StructField("bands", T.ArrayType(T.LongType())), T.StructField("signs", T.BinaryType())]
+    got = cut(map_texts(df, id_col, text_col, lambda: lambda texts: list(zip(*[sketch(t, width) for t in texts], strict=True)), fields).withColumnRenamed(id_col, "id"))
+    classes = cut(got.groupBy("fp", "signs").agg(F.min("id").alias("rep"), F.first("bands").alias("bands")))
+    named = classes.where("rep is not null")
+    roots = components(banded_links(named, radius, share))
+    gone = roots.select("node")
+    kept = classes.join(gone, F.col("rep") == F.col("node"), "left_anti").select("rep", "fp", "signs")
+    rows = got.join(kept, ["fp", "signs"]).where(F.col("id").eqNullSafe(F.col("rep"))).select("id", "fp").distinct().withColumnRenamed("fp", "kept_fp")
+    marked = _with_fingerprint(df, width, text_col)
+    one = W.partitionBy(id_col, "own_fp").orderBy(F.xxhash64(*df.columns))
+    chosen = marked.join(rows, F.col(id_col).eqNullSafe(F.col("id")) & (F.col("own_fp") == F.col("kept_fp")), "left_semi")
+    return chosen.withColumn("own_no", F.row_number().over(one)).where("own_no = 1").select(*df.columns)
+
+
+def _with_fingerprint(df: DataFrame, width: int, text_col: str) -> DataFrame:
+    at = df.columns.index(text_col)
+
+    def work(batches):
+        for b in batches:
+            if b.num_rows:
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array([sketch(t or "", width)[0] for t in b.column(at).to_pylist()], pa.int64())], names=[*b.schema.names, "own_fp"])
+
+    return map_arrow(df, work, T.StructType([*df.schema, T.StructField("own_fp", T.LongType())]))
