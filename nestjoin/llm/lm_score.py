@@ -19,6 +19,8 @@ from nestjoin.llm.common import cut, map_arrow, mix, words_of
 
 #: Bytes of input that one bucket of the count table stands for about, and buckets at least.
 BUCKET_BYTES, LEAST_BUCKETS = 4 << 20, 256
+#: Bytes of texts that are counted at once, which bounds a task's memory (a longer text is taken alone).
+SLICE_BYTES = 4 << 20
 BACKOFF = 0.4
 SEPARATORS = np.array([b == 0x20 or 0x09 <= b <= 0x0D for b in range(256)])
 
@@ -57,10 +59,11 @@ class Grams:
             hashes.append(last)
             held.append(at >= k - 1)
         every = np.concatenate([x[m] for x, m in zip(hashes, held, strict=True)]) >> np.uint64(8)
+        del hashes, last, h
         self.distinct, back, self.count = np.unique(every, return_inverse=True, return_counts=True)
         self.place, done = [], 0
         for m in held:
-            p = np.full(len(h), -1, np.int64)
+            p = np.full(len(at), -1, np.int32)
             p[m] = back[done : done + m.sum()]
             done += int(m.sum())
             self.place.append(p)
@@ -103,11 +106,18 @@ def backoff_scores(df: DataFrame, order: int = 3, min_count: int = 2, id_col: st
     bits = max(LEAST_BUCKETS - 1, min(size, 1 << 50) // BUCKET_BYTES).bit_length()
 
     def shards(batches):
-        """Batches with a key that a repeated task gives them again."""
+        """Slices of at most about SLICE_BYTES with a key that a repeated task gives them again."""
+        import pyarrow.compute as pc
         from pyspark import TaskContext
 
-        for n, b in enumerate(b for b in batches if b.num_rows):
-            yield f"{TaskContext.get().partitionId()}/{n}", b
+        n = 0
+        for b in batches:
+            part = np.cumsum(pc.binary_length(b.column(1)).to_numpy(zero_copy_only=False)) // SLICE_BYTES
+            at = [0, *(np.flatnonzero(np.diff(part)) + 1).tolist(), b.num_rows]
+            for i, j in zip(at[:-1], at[1:], strict=True):
+                if j > i:
+                    yield f"{TaskContext.get().partitionId()}/{n}", b.slice(i, j - i)
+                    n += 1
 
     def count(batches):
         for name, b in shards(batches):
