@@ -84,7 +84,7 @@ def fit(documents: DataFrame, labels: DataFrame, parts: int = 5, held: int = 0,
     """Learn from at most `sample` labelled rows; a fifth of them calibrates. Without labels of both kinds every score is 0.5."""
     chosen = training_rows(documents, labels, "quality", parts, held, sample)
     x = map_texts(chosen.withColumn("key", F.struct("doc_id", "y")), "key", "text", lambda: lambda texts: [[statistics(t) for t in texts]], [T.StructField("x", T.ArrayType(T.DoubleType()))])
-    rows = cut(x.select(F.col("key.doc_id").alias("doc_id"), F.col("key.y").alias("y"), "x").coalesce(64))
+    rows = cut(x.select(F.col("key.doc_id").alias("doc_id"), F.col("key.y").alias("y"), "x").repartition(16))
     d = len(statistics(""))
     seen = rows.agg(F.count("*").alias("n"), F.coalesce(F.sum("y"), F.lit(0)).alias("ones"), F.array(*[F.avg(F.col("x")[i]) for i in range(d)]).alias("m"), F.array(*[F.stddev_pop(F.col("x")[i]) for i in range(d)]).alias("s")).first()
     if not 0 < seen.ones < seen.n:
