@@ -33,10 +33,10 @@ def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the mix takes, with the words it takes of each (`taken`), their size and their source's target."""
-    key = F.xxhash64(F.coalesce(F.col("text"), F.lit(""))).alias("text_key")
-    mixed = mixing.mix(docs.select("doc_id", "source", "text", key), keep=["text_key"]).where("taken > 0").select(F.col("doc_id").alias("mixed_id"), F.col("text_key").alias("mixed_key"), "size", "source_size", "target", "taken")
-    keyed = docs.select("*", key)
-    return keyed.join(mixed, F.col("doc_id").eqNullSafe(F.col("mixed_id")) & (F.col("text_key") == F.col("mixed_key"))).drop("mixed_id", "mixed_key", "text_key")
+    key = F.xxhash64(F.coalesce(F.col("text"), F.lit(""))).alias("_text_key")
+    mixed = mixing.mix(docs.select("doc_id", "source", "text", key), keep=["_text_key"]).where("taken > 0").select(F.col("doc_id").alias("_mixed_id"), F.col("_text_key").alias("_mixed_key"), "size", "source_size", "target", "taken")
+    keyed = docs.drop("size", "source_size", "target", "taken").select("*", key)  # the mix's columns replace any of these names
+    return keyed.join(mixed, F.col("doc_id").eqNullSafe(F.col("_mixed_id")) & (F.col("_text_key") == F.col("_mixed_key"))).drop("_mixed_id", "_mixed_key", "_text_key")
 
 
 STAGES = [

@@ -68,9 +68,11 @@ class Grams:
             done += int(m.sum())
             self.place.append(p)
 
-    def cuts(self, bits: int) -> np.ndarray:
-        """Bounds of the 2**bits buckets in `distinct`."""
-        return np.searchsorted(self.distinct, np.arange((1 << bits) + 1, dtype=np.uint64) << np.uint64(56 - bits))
+    def cuts(self, bits: int) -> tuple[np.ndarray, np.ndarray]:
+        """Those of the 2**bits buckets that have n-grams, and their bounds in `distinct`."""
+        bucket = (self.distinct >> np.uint64(56 - bits)).astype(np.int64)
+        first = np.flatnonzero(np.diff(bucket, prepend=-1))
+        return bucket[first], np.append(first, len(bucket))
 
     def scores(self, total: np.ndarray) -> tuple[list, list, list, list]:
         """Words, words that back off to single words, seen n-grams of the full order and the sum of log10 scores (single words
@@ -103,7 +105,9 @@ def backoff_scores(df: DataFrame, order: int = 3, min_count: int = 2, id_col: st
     """
     rows = df.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
-    bits = max(LEAST_BUCKETS - 1, min(size, 1 << 50) // BUCKET_BYTES).bit_length()
+    if size > 1 << 55:  # the plan doesn't know its size (rows of an RDD, say)
+        size = BUCKET_BYTES * 16 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    bits = min(30, max(LEAST_BUCKETS - 1, size // BUCKET_BYTES).bit_length())
 
     def shards(batches):
         """Slices of at most about SLICE_BYTES with a key that a repeated task gives them again."""
@@ -122,12 +126,13 @@ def backoff_scores(df: DataFrame, order: int = 3, min_count: int = 2, id_col: st
     def count(batches):
         for name, b in shards(batches):
             g = Grams(b.column(1).to_pylist(), order)
-            at = g.cuts(bits)
-            full = np.flatnonzero(np.diff(at))
-            steps = [np.diff(g.distinct[at[i] : at[i + 1]], prepend=np.uint64(0)) for i in full.tolist()]
+            buckets, at = g.cuts(bits)
+            if not len(buckets):
+                continue
+            parts = [(g.distinct[i:j], g.count[i:j]) for i, j in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
             yield pa.RecordBatch.from_arrays([
-                pa.array([name] * len(full), pa.string()), pa.array(full, pa.int32()), pa.array([pack(x) for x in steps], pa.binary()),
-                pa.array([pack(g.count[at[i] : at[i + 1]].astype(np.uint32)) for i in full.tolist()], pa.binary()),
+                pa.array([name] * len(parts), pa.string()), pa.array(buckets, pa.int32()), pa.array([pack(np.diff(x, prepend=np.uint64(0))) for x, _ in parts], pa.binary()),
+                pa.array([pack(n.astype(np.uint32)) for _, n in parts], pa.binary()),
             ], names=["shard", "bucket", "grams", "counts"])
 
     def keep(batches):

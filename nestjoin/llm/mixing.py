@@ -61,7 +61,7 @@ def schedule(shares: DataFrame, slots: Column, total_slots: int = 4 * SLOTS) ->
     spans = shares.withColumn("slots", slots).select("place", "low", "high", "slots", F.explode(F.sequence(F.floor(F.col("low") * BINS), F.floor(F.least(F.col("high"), F.lit(1 - 1e-12)) * BINS))).alias("bin"))
     hit = points.join(spans, "bin").where((F.col("u") >= F.col("low")) & (F.col("u") < F.col("high")) & (F.col("slot") < F.col("slots")))
     # ranks in two steps: slots fall into ranges, and a source's ranks start anew after the counts of earlier ranges
-    part = hit.withColumn("range", F.col("slot").bitwiseAND(63))
+    part = hit.withColumn("range", F.floor(F.col("slot") / max(1, total_slots // 64)))
     counts = part.groupBy("place", "range").agg(F.count("*").alias("n")).withColumn("start", F.sum("n").over(W.partitionBy("place").orderBy("range")) - F.col("n"))
     ranked = part.withColumn("r", F.row_number().over(W.partitionBy("place", "range").orderBy("slot")) - 1)
     return ranked.join(counts, ["place", "range"]).select("place", "slot", (F.col("start") + F.col("r")).alias("rank"))

@@ -301,11 +301,11 @@ def keep_one(df: DataFrame, width: int = 5, radius: int = 14, share: float = 0.7
     roots = components(banded_links(named, radius, share))
     gone = roots.select("node")
     kept = classes.join(gone, F.col("rep") == F.col("node"), "left_anti").select("rep", "fp", "signs")
-    rows = got.join(kept, ["fp", "signs"]).where(F.col("id").eqNullSafe(F.col("rep"))).select("id", "fp").distinct().withColumnRenamed("fp", "kept_fp")
+    rows = got.join(kept, ["fp", "signs"]).where(F.col("id").eqNullSafe(F.col("rep"))).select(F.col("id").alias("_kept_id"), F.col("fp").alias("_kept_fp")).distinct()
     marked = _with_fingerprint(df, width, text_col)
-    one = W.partitionBy(id_col, "own_fp").orderBy(F.xxhash64(*df.columns))
-    chosen = marked.join(rows, F.col(id_col).eqNullSafe(F.col("id")) & (F.col("own_fp") == F.col("kept_fp")), "left_semi")
-    return chosen.withColumn("own_no", F.row_number().over(one)).where("own_no = 1").select(*df.columns)
+    one = W.partitionBy(id_col, "_own_fp").orderBy(F.xxhash64(*df.columns))
+    chosen = marked.join(rows, F.col(id_col).eqNullSafe(F.col("_kept_id")) & (F.col("_own_fp") == F.col("_kept_fp")), "left_semi")
+    return chosen.withColumn("_own_no", F.row_number().over(one)).where("_own_no = 1").select(*df.columns)
 
 
 def _with_fingerprint(df: DataFrame, width: int, text_col: str) -> DataFrame:
@@ -314,6 +314,6 @@ def _with_fingerprint(df: DataFrame, width: int, text_col: str) -> DataFrame:
     def work(batches):
         for b in batches:
             if b.num_rows:
-                yield pa.RecordBatch.from_arrays([*b.columns, pa.array([sketch(t or "", width)[0] for t in b.column(at).to_pylist()], pa.int64())], names=[*b.schema.names, "own_fp"])
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array([sketch(t or "", width)[0] for t in b.column(at).to_pylist()], pa.int64())], names=[*b.schema.names, "_own_fp"])
 
-    return map_arrow(df, work, T.StructType([*df.schema, T.StructField("own_fp", T.LongType())]))
+    return map_arrow(df, work, T.StructType([*df.schema, T.StructField("_own_fp", T.LongType())]))
