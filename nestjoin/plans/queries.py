@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from nestjoin.functions.containment import SECOND, PageLayout, thin
 from nestjoin.operators import forest as links
-from nestjoin.operators import joins, kernels, numbering
+from nestjoin.operators import joins, kernels, maintenance, numbering
 from nestjoin.sources import dom, forests
 from nestjoin.streaming import online
 
@@ -323,6 +323,29 @@ def updates_final(spark, sf_dir):
     return joins.apply_updates(early, log).select("doc_id", "start")
 
 
+def update_log(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
+    """Employees without one in ten, and a log that inserts those and then deletes another tenth of all."""
+    a = emp_name(spark, sf_dir)[0]
+    early, late, gone = a.where(thin(F.col("node_id")) >= 10), a.where(thin(F.col("node_id")) < 10), a.where(thin(F.col("node_id"), SECOND) < 10)
+    return early, late.select(F.lit(1).alias("version"), F.lit("insert").alias("op"), "*").unionByName(gone.select(F.lit(2).alias("version"), F.lit("delete").alias("op"), "*"))
+
+
+UPDATED = LINKS.replace("WHERE tag = 'employee')", f"WHERE tag = 'employee' AND NOT {H2.format(k='node_id')} < 10)") + 'SELECT doc_id, s AS "start", p AS parent_start, rs AS right_sibling_start FROM lk'
+LINKED = ("doc_id", "start", "parent_start", "right_sibling_start")
+QUERIES["updates_kernel_forest"] = lambda s, d: maintenance.maintain(*update_log(s, d)).select(*LINKED)
+QUERIES["updates_rebuilt_forest"] = lambda s, d: maintenance.rebuilt(*update_log(s, d)).select(*LINKED)
+SQL["updates_kernel_forest"] = SQL["updates_rebuilt_forest"] = UPDATED
+
+
+@query("cost_updates")
+def cost_updates(spark, sf_dir):
+    """Sums over documents (largest height, span and depth), with and without links."""
+    early, log = update_log(spark, sf_dir)
+    total = [F.sum(c).alias(c) for c in maintenance.COUNTERS[:6]] + [F.max(c).alias(c) for c in maintenance.COUNTERS[6:]]
+    one = lambda linked: maintenance.maintain(early, log, "cost", linked=linked).agg(*total).select(F.lit(linked).alias("linked"), "*")
+    return one(True).unionByName(one(False))
+
+
 @query("stream_token_pairs", ORG + PAIRS.format(a="emp", d="few").replace("few", "nam"))
 def stream_token_pairs(spark, sf_dir):
     at = f"{folder(spark)}/tokens-{uuid.uuid4().hex}"
