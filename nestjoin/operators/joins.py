@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import re
 from functools import reduce
 
 import numpy as np
@@ -136,6 +137,49 @@ def self_join(a: DataFrame, strategy: str = "binned", axis: str = "descendant",
     return axis_filter(made, axis) if emit == "pairs" else made
 
 
+def pipelined(a: DataFrame, d: DataFrame, active: bool = True, emit: str = "pairs") -> DataFrame:
+    """Pairs (doc_id, a_start, d_start) of two producers and a join in one task a document, or (doc_id, crossed, pairs)."""
+    names = ["doc_id", "a_start", "d_start"] if emit == "pairs" else ["doc_id", "crossed", "pairs"]
+
+    def work(key, left, right):
+        x, y = _lists(left), _lists(right)
+        found, crossed = kernels.pipeline(x, y, active)
+        doc = key[0].as_py()
+        if emit == "cost":
+            return pa.table({"doc_id": [doc], "crossed": [crossed], "pairs": [len(found)]})
+        i, j = np.array(found, np.int64).reshape(-1, 2).T
+        return pa.table({"doc_id": np.full(len(i), doc, np.int64), "a_start": x.start[i], "d_start": y.start[j]})
+
+    keys = [F.col(c).cast("long").alias(c) for c in KEYS]
+    return a.select(*keys).groupBy("doc_id").cogroup(d.select(*keys).groupBy("doc_id")).applyInArrow(work, T.StructType([T.StructField(c, T.LongType()) for c in names]))
+
+
+def by_prefixes(a: DataFrame, d: DataFrame) -> DataFrame:
+    """Pairs (doc_id, a_node, d_node) of lists with an array path: a descendant's proper prefixes meet the ancestors' paths by hash."""
+    left = a.select("doc_id", F.col("node_id").alias("a_node"), F.col("path").alias("prefix"))
+    own = d.where(F.size("path") > 1).select("doc_id", F.col("node_id").alias("d_node"), F.explode(F.transform(F.sequence(F.lit(1), F.size("path") - 1), lambda k: F.slice("path", 1, k))).alias("prefix"))
+    return left.join(own, ["doc_id", "prefix"]).select("doc_id", "a_node", "d_node")
+
+
+def partner_counts(a: DataFrame, d: DataFrame, of: str = "a", width: int = BIN) -> DataFrame:
+    """(doc_id, start, n): partners of every element of one list by running counts, without making a pair.
+
+    Descendants of an ancestor are the starts counted before its end less those before its start; ancestors of a descendant are
+    the opens less the closes before it. Counts run within chunks of the line and add a carried row a chunk.
+    """
+    mark = lambda e, at, step, ask: e.select("doc_id", F.col(at).alias("at"), F.lit(step).alias("step"), F.lit(ask).alias("ask"), F.col("start").alias("of"))
+    if of == "a":
+        marks = mark(d, "start", 1, 0).unionByName(mark(a, "start", 0, -1)).unionByName(mark(a, "end", 0, 1))
+    else:
+        marks = mark(a, "start", 1, 0).unionByName(mark(a, "end", -1, 0)).unionByName(mark(d, "start", 0, 1))
+    marks = marks.withColumn("chunk", F.floor(F.col("at") / width))
+    carried = marks.groupBy("doc_id", "chunk").agg(F.sum("step").alias("own")).withColumn("carry", F.sum("own").over(W.partitionBy("doc_id").orderBy("chunk")) - F.col("own")).drop("own")
+    # of two marks at one number (a self join) the asking one comes first, so no element counts itself
+    line = W.partitionBy("doc_id", "chunk").orderBy("at", F.abs("step")).rowsBetween(W.unboundedPreceding, 0)
+    run = marks.withColumn("run", F.sum("step").over(line)).where("ask <> 0").join(carried, ["doc_id", "chunk"])
+    return run.groupBy("doc_id", F.col("of").alias("start")).agg(F.sum(F.col("ask") * (F.col("run") + F.col("carry"))).cast("long").alias("n"))
+
+
 # --- packed trees as DataFrames --------------------------------------------------------------------------------------
 
 
@@ -213,6 +257,30 @@ def path_query(elements: DataFrame, steps: list[tuple[str, str, object]]) -> Dat
     return reduce(step, range(1, len(steps)), lists[0])
 
 
+STEP = re.compile(r"(//?)([A-Za-z][\w-]*)(?:\[([^\]]*)\])?")
+
+
+def parse_path(path: str) -> list[tuple[str, str, str | None]]:
+    """Steps (axis, tag, SQL condition) of a path such as //department//employee[node_id > 3]/email."""
+    steps, at = [], 0
+    for m in STEP.finditer(path):
+        if m.start() != at:
+            break
+        steps.append(("descendant" if m[1] == "//" else "child", m[2], m[3]))
+        at = m.end()
+    if at != len(path) or not steps:
+        raise ValueError(f"not a path: {path!r} at {at}")
+    return steps
+
+
+def select_path(elements: DataFrame, path: str) -> DataFrame:
+    """Elements that a path reaches; conditions in brackets are SQL over the element's columns. A path that begins with / starts at roots."""
+    steps = parse_path(path)
+    first = [c for c in (steps[0][2], "level = 1" if steps[0][0] == "child" else None) if c]
+    steps[0] = (*steps[0][:2], " and ".join(f"({c})" for c in first) or None)
+    return path_query(elements, [(axis, tag, F.expr(cond) if cond else None) for axis, tag, cond in steps])
+
+
 def apply_updates(elements: DataFrame, log: DataFrame) -> DataFrame:
     """Elements after a log (version, op insert or delete, and an element's columns): the latest entry of a start wins."""
     latest = log.withColumn("no", F.row_number().over(W.partitionBy("doc_id", "tag", "start").orderBy(F.desc("version")))).where("no = 1")

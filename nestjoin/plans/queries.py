@@ -323,6 +323,63 @@ def updates_final(spark, sf_dir):
     return joins.apply_updates(early, log).select("doc_id", "start")
 
 
+for _kind, _active in (("passive", False), ("active", True)):
+    QUERIES[f"pipeline_pairs_{_kind}"] = lambda s, d, x=_active: joins.pipelined(*few(s, d), x)
+    SQL[f"pipeline_pairs_{_kind}"] = FEW + "SELECT * FROM pr"
+
+
+@query("pipeline_crossing")
+def pipeline_crossing(spark, sf_dir):
+    """Elements that cross between modules, with and without feedback, on the workloads of skipped descendants and of few joins."""
+    out = None
+    for name, (a, d) in (("descendants", w2(spark, sf_dir, 5, 256)), ("few", w3(spark, sf_dir, 100, 256))):
+        for active in (False, True):
+            one = joins.pipelined(a, d, active, "cost").agg(F.sum("crossed").alias("crossed"), F.sum("pairs").alias("pairs")).select(F.lit(name).alias("workload"), F.lit(active).alias("active"), "*")
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+@query("ad_prefix_org", ORG + "SELECT a.doc_id, a.node_id AS a_node, d.node_id AS d_node FROM emp a JOIN nam d ON d.doc_id = a.doc_id AND a.s < d.s AND d.s < a.e")
+def ad_prefix_org(spark, sf_dir):
+    paths = forests.org_paths(spark, sf_dir)
+    return joins.by_prefixes(paths.where("tag = 'employee'"), paths.where("tag = 'name'"))
+
+
+for _of in ("a", "d"):
+    QUERIES[f"partner_counts_{_of}"] = lambda s, d, of=_of: joins.partner_counts(*few(s, d), of=of).withColumnRenamed("start", f"{of}_start")
+    SQL[f"partner_counts_{_of}"] = SQL[f"how_count_{_of}"]
+
+MIX = (("employee", "name"), ("employee", "email"), ("department", "employee"), ("department", "email"))
+
+
+@query("path_org_mix", ORG + " UNION ALL ".join(f"SELECT '{a}//{d}' AS pair, count(*) AS n FROM el a JOIN el d ON d.doc_id = a.doc_id AND a.s < d.s AND d.s < a.e WHERE a.tag = '{a}' AND d.tag = '{d}'" for a, d in MIX))
+def path_org_mix(spark, sf_dir):
+    el = forests.org(spark, sf_dir)
+    out = None
+    for a, d in MIX:
+        one = joins.structural_join(el.where(F.col("tag") == a), el.where(F.col("tag") == d)).agg(F.count("*").alias("n")).select(F.lit(f"{a}//{d}").alias("pair"), "n")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+QUERIES["path_text_org"] = lambda s, d: joins.select_path(forests.org(s, d), "//employee[node_id % 10 = 3]//employee/email").select("doc_id", "start")
+SQL["path_text_org"] = SQL["path_org"]
+QUERIES["cost_tree_orders"] = lambda s, d: tree_variants(s, d, (("dfs", {}), ("bfs", {"order": "bfs"})))
+QUERIES["cost_tree_builds"] = lambda s, d: tree_variants(s, d, (("packed", {}), ("inserted", {"build": "inserted"})))
+
+
+def tree_variants(spark, sf_dir, variants) -> DataFrame:
+    """Costs of both trees under variants, nested ancestors; document by document."""
+    out = None
+    for p in (49, 8):
+        for name, options in variants:
+            for m in ("rtree1", "rtree2"):
+                one = joins.kernel(*w1r(spark, sf_dir, p), m, emit="cost", layout=SMALL, **options)
+                one = one.agg(*[F.sum(c).alias(c) for c in kernels.COUNTERS if c != "cpu_ns"]).select(F.lit(p).alias("step"), F.lit(name).alias("variant"), F.lit(m).alias("method"), "*")
+                out = one if out is None else out.unionByName(one)
+    return out
+
+
 def update_log(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
     """Employees without one in ten, and a log that inserts those and then deletes another tenth of all."""
     a = emp_name(spark, sf_dir)[0]
