@@ -7,32 +7,54 @@ from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 
-def depths(elements: DataFrame) -> DataFrame:
+#: Numbers of one chunk of the line: windows go over a chunk, and one carried row a chunk links them.
+CHUNK = 1 << 16
+GROUP = ["doc_id", "tag"]
+
+
+def line_up(elements: DataFrame, width: int = CHUNK) -> DataFrame:
+    """Both marks of every element, (doc_id, tag, at, start, opens), with how many of the tag are open there (depth), have
+    started until there (opened) and the first start after it (following)."""
+    each = F.explode(F.array(F.struct(F.col("start").alias("at"), F.lit(True).alias("opens")), F.struct(F.col("end").alias("at"), F.lit(False).alias("opens"))))
+    marks = elements.select(*GROUP, "start", each.alias("x")).select(*GROUP, "start", "x.at", "x.opens").withColumn("chunk", F.floor(F.col("at") / width))
+    step, begun = F.when(F.col("opens"), 1).otherwise(-1), F.when(F.col("opens"), F.col("at"))
+    per = marks.groupBy(*GROUP, "chunk").agg(F.sum(step).alias("d"), F.count(begun).alias("n"), F.min(begun).alias("f"))
+    chunks = W.partitionBy(*GROUP).orderBy("chunk")
+    earlier, later = chunks.rowsBetween(W.unboundedPreceding, -1), chunks.rowsBetween(1, W.unboundedFollowing)
+    carried = per.select(*GROUP, "chunk", F.coalesce(F.sum("d").over(earlier), F.lit(0)).alias("d0"), F.coalesce(F.sum("n").over(earlier), F.lit(0)).alias("n0"), F.min("f").over(later).alias("f0"))
+    own = W.partitionBy(*GROUP, "chunk").orderBy("at")
+    upto, beyond = own.rowsBetween(W.unboundedPreceding, 0), own.rowsBetween(1, W.unboundedFollowing)
+    told = marks.withColumns({"d": F.sum(step).over(upto), "n": F.count(begun).over(upto), "f": F.min(begun).over(beyond)}).join(carried, [*GROUP, "chunk"])
+    return told.select(*GROUP, "at", "start", "opens", (F.col("d") + F.col("d0")).cast("int").alias("depth"), (F.col("n") + F.col("n0")).alias("opened"), F.coalesce("f", "f0").alias("following"))
+
+
+def depths(elements: DataFrame, width: int = CHUNK) -> DataFrame:
     """Adds depth: how many elements of the tag are open at the start, the own one included (running sum of opens and closes)."""
-    opens = elements.select("doc_id", "tag", F.col("start").alias("at"), F.lit(1).alias("step"))
-    closes = elements.select("doc_id", "tag", F.col("end").alias("at"), F.lit(-1).alias("step"))
-    line = W.partitionBy("doc_id", "tag").orderBy("at").rowsBetween(W.unboundedPreceding, 0)
-    depth = opens.unionByName(closes).withColumn("depth", F.sum("step").over(line)).where("step = 1").select("doc_id", "tag", F.col("at").alias("start"), F.col("depth").cast("int").alias("depth"))
-    return elements.join(depth, ["doc_id", "tag", "start"])
+    return elements.join(line_up(elements, width).where("opens").select(*GROUP, "start", "depth"), [*GROUP, "start"])
+
 
+def forest(elements: DataFrame, width: int = CHUNK) -> DataFrame:
+    """Adds depth, parent_start, first_child_start, right_sibling_start, next_after and subtree_size (elements of the tag, itself included).
 
-def forest(elements: DataFrame) -> DataFrame:
-    """Adds depth, parent_start, first_child_start, right_sibling_start, next_after and subtree_size (elements of the tag, itself included)."""
-    rows = depths(elements)
-    own = W.partitionBy("doc_id", "tag").orderBy("start")
+    No window holds more than `width` numbers of a document, but for tables of one row a chunk and depth.
+    """
+    line = line_up(elements, width)
+    opens = line.where("opens").select(*GROUP, "start", "depth", F.col("opened").alias("place"), "following")
+    closes = line.where("not opens").select(*GROUP, "start", F.col("opened").alias("until"), F.col("following").alias("next_after"))
+    rows = elements.join(opens, [*GROUP, "start"]).join(closes, [*GROUP, "start"])
+    rows = rows.withColumns({"first_child_start": F.when(F.col("following") < F.col("end"), F.col("following")), "subtree_size": F.col("until") - F.col("place") + 1}).drop("following", "until", "place")
     # a parent is the last element one level up; every element takes part in its own pair of levels and in that of its children
-    roles = rows.select("*", F.explode(F.array(F.struct(F.col("depth").alias("pair"), F.lit(True).alias("child")), F.struct((F.col("depth") + 1).alias("pair"), F.lit(False).alias("child")))).alias("role")).select("*", "role.*").drop("role")
-    earlier = W.partitionBy("doc_id", "tag", "pair").orderBy("start").rowsBetween(W.unboundedPreceding, -1)
-    linked = roles.withColumn("parent_start", F.last(F.when(~F.col("child"), F.col("start")), ignorenulls=True).over(earlier)).where("child").drop("pair", "child")
-    following = F.lead("start").over(own)
-    linked = linked.withColumn("first_child_start", F.when(following < F.col("end"), following))
-    linked = linked.withColumn("right_sibling_start", F.lead("start").over(W.partitionBy("doc_id", "tag", F.coalesce("parent_start", F.lit(-1))).orderBy("start")))
-    # starts and ends in one line: what starts first after an end, and how many start until then
-    marks = elements.select("doc_id", "tag", F.col("start").alias("at"), F.col("start").alias("opened"), F.lit(None).cast("long").alias("of")).unionByName(elements.select("doc_id", "tag", F.col("end").alias("at"), F.lit(None).cast("long").alias("opened"), F.col("start").alias("of")))
-    line = W.partitionBy("doc_id", "tag").orderBy("at")
-    ends = marks.withColumns({"next_after": F.first("opened", ignorenulls=True).over(line.rowsBetween(1, W.unboundedFollowing)), "until": F.count("opened").over(line.rowsBetween(W.unboundedPreceding, 0))})
-    ends = ends.where("of is not null").select("doc_id", "tag", F.col("of").alias("start"), "next_after", "until")
-    return linked.withColumn("place", F.row_number().over(own)).join(ends, ["doc_id", "tag", "start"]).withColumn("subtree_size", F.col("until") - F.col("place") + 1).drop("until", "place")
+    roles = rows.withColumn("chunk", F.floor(F.col("start") / width)).select("*", F.explode(F.array(F.struct(F.col("depth").alias("pair"), F.lit(True).alias("child")), F.struct((F.col("depth") + 1).alias("pair"), F.lit(False).alias("child")))).alias("role")).select("*", "role.*").drop("role")
+    above = F.when(~F.col("child"), F.col("start"))
+    tops = roles.groupBy(*GROUP, "pair", "chunk").agg(F.max(above).alias("m"))
+    carried = tops.select(*GROUP, "pair", "chunk", F.max("m").over(W.partitionBy(*GROUP, "pair").orderBy("chunk").rowsBetween(W.unboundedPreceding, -1)).alias("m0"))
+    earlier = W.partitionBy(*GROUP, "pair", "chunk").orderBy("start").rowsBetween(W.unboundedPreceding, -1)
+    linked = roles.withColumn("m", F.max(above).over(earlier)).where("child").join(carried, [*GROUP, "pair", "chunk"]).withColumn("parent_start", F.greatest("m", "m0")).drop("m", "m0", "pair", "chunk", "child")
+    # what starts first after an end is the right sibling if it has the same parent
+    follower = linked.select(*GROUP, F.col("start").alias("next_after"), F.col("parent_start").alias("_their_parent"), F.lit(True).alias("_there"))
+    linked = linked.join(follower, [*GROUP, "next_after"], "left")
+    same = F.col("_there") & F.col("parent_start").eqNullSafe(F.col("_their_parent"))
+    return linked.withColumn("right_sibling_start", F.when(same, F.col("next_after"))).drop("_their_parent", "_there")
 
 
 def statistics(links: DataFrame) -> DataFrame:
@@ -43,12 +65,19 @@ def statistics(links: DataFrame) -> DataFrame:
     return links.groupBy("doc_id", "tag").agg(F.count("*").alias("elements"), F.max("depth").alias("max_depth"), F.sum(root.cast("long")).alias("trees"), F.sum((root & (F.col("subtree_size") > 1)).cast("long")).alias("useful_trees")).join(widest, ["doc_id", "tag"])
 
 
-def pages(links: DataFrame, records: int) -> DataFrame:
-    """Adds page and slot in the tag's list, in order of document and start, and the right sibling's page."""
-    placed = links.withColumn("at", F.row_number().over(W.partitionBy("tag").orderBy("doc_id", "start")) - 1)
-    placed = placed.withColumns({"page": F.floor(F.col("at") / records).cast("long"), "slot": (F.col("at") % records).cast("int")}).drop("at")
-    sibling = F.lead("page").over(W.partitionBy("doc_id", "tag", F.coalesce("parent_start", F.lit(-1))).orderBy("start"))
-    return placed.withColumn("sibling_page", sibling)
+def pages(links: DataFrame, records: int, width: int = CHUNK) -> DataFrame:
+    """Adds page and slot in the tag's list, in order of document and start, and the right sibling's page.
+
+    Places are counted within chunks of the line, and a running sum over a table of one row a chunk is added.
+    """
+    rows = links.withColumn("chunk", F.floor(F.col("start") / width))
+    sizes = rows.groupBy(*GROUP, "chunk").agg(F.count("*").alias("n"))
+    base = sizes.select(*GROUP, "chunk", (F.sum("n").over(W.partitionBy("tag").orderBy("doc_id", "chunk")) - F.col("n")).alias("base"))
+    at = F.row_number().over(W.partitionBy(*GROUP, "chunk").orderBy("start")) - 1
+    placed = rows.withColumn("at", at).join(base, [*GROUP, "chunk"]).withColumn("at", F.col("at") + F.col("base"))
+    placed = placed.withColumns({"page": F.floor(F.col("at") / records).cast("long"), "slot": (F.col("at") % records).cast("int")}).drop("at", "base", "chunk")
+    target = placed.select(*GROUP, F.col("start").alias("right_sibling_start"), F.col("page").alias("sibling_page"))
+    return placed.join(target, [*GROUP, "right_sibling_start"], "left")
 
 
 def prune_links(placed: DataFrame, policy: str = "cross_page", size: int = 100) -> DataFrame:
