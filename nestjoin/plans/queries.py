@@ -380,6 +380,55 @@ def tree_variants(spark, sf_dir, variants) -> DataFrame:
     return out
 
 
+@query("trade_tags", "SELECT 'region' AS tag, count(*) AS n FROM region UNION ALL SELECT 'nation', count(*) FROM nation UNION ALL SELECT 'customer', count(*) FROM customer UNION ALL SELECT 'order', count(*) FROM orders UNION ALL SELECT 'lineitem', count(*) FROM lineitem")
+def trade_tags(spark, sf_dir):
+    return forests.trade(spark, sf_dir).groupBy("tag").agg(F.count("*").alias("n"))
+
+
+@query("trade_audit", "SELECT rule, CAST(0 AS BIGINT) AS violations FROM (VALUES ('empty'), ('repeated'), ('crossing'), ('level')) t(rule)")
+def trade_audit(spark, sf_dir):
+    return numbering.audit(forests.trade(spark, sf_dir))
+
+
+@query("path_customer_lines", "SELECT CAST(o_custkey AS BIGINT) AS customer, count(*) AS n FROM customer JOIN orders ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey WHERE c_mktsegment = 'BUILDING' AND l_returnflag = 'R' GROUP BY 1")
+def path_customer_lines(spark, sf_dir):
+    """customer[segment]//lineitem[flag], counted by customer."""
+    el = forests.trade(spark, sf_dir)
+    a = el.where("tag = 'customer' and attr = 'BUILDING'")
+    counts = joins.partner_counts(a, el.where("tag = 'lineitem' and attr = 'R'")).where("n > 0")
+    return counts.join(a.select("doc_id", "start", F.col("node_id").alias("customer")), ["doc_id", "start"]).select("customer", "n")
+
+
+@query("session_contains", "WITH g AS (SELECT user_id, ts, CASE WHEN lag(ts) OVER w IS NULL OR epoch_us(ts) - epoch_us(lag(ts) OVER w) > 21600000000 THEN 1 ELSE 0 END AS fresh FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)), n AS (SELECT user_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM g) SELECT CAST(user_id AS BIGINT) AS doc_id, CAST(k AS BIGINT) AS session, count(*) AS n FROM n GROUP BY 1, 2")
+def session_contains(spark, sf_dir):
+    """Events inside every session by containment on the axis of time, in bins of a day."""
+    el = forests.sessions(spark, sf_dir)
+    a = el.where("tag = 'session'")
+    pairs = joins.binned(a, el.where("tag = 'event'"), width=86_400_000_000)
+    named = a.select("doc_id", F.col("start").alias("a_start"), F.col("node_id").alias("session"))
+    return pairs.join(named, ["doc_id", "a_start"]).groupBy("doc_id", "session").agg(F.count("*").alias("n"))
+
+
+@query("setops_hits", ORG + f"SELECT a.doc_id, a.s AS a_start FROM emp a WHERE EXISTS (SELECT 1 FROM nam d WHERE d.doc_id = a.doc_id AND a.s < d.s AND d.s < a.e AND {H1.format(k='d.node_id')} < 8) INTERSECT SELECT a.doc_id, a.s FROM emp a WHERE EXISTS (SELECT 1 FROM nam d WHERE d.doc_id = a.doc_id AND a.s < d.s AND d.s < a.e AND {H2.format(k='d.node_id')} < 8)")
+def setops_hits(spark, sf_dir):
+    a, d = emp_name(spark, sf_dir)
+    hit = lambda test: joins.structural_join(a, d.where(test), how="semi_a").select("doc_id", "a_start")
+    return hit(thin(F.col("node_id")) < 8).intersect(hit(thin(F.col("node_id"), SECOND) < 8))
+
+
+@query("grouping_sets", ORG + "SELECT tag, lv AS level, count(*) AS n FROM el GROUP BY GROUPING SETS ((tag), (lv), ())")
+def grouping_sets(spark, sf_dir):
+    tag, level = F.col("tag"), F.col("level")
+    return forests.org(spark, sf_dir).groupingSets([[tag], [level], []], tag, level).agg(F.count("*").alias("n"))
+
+
+@query("pointer_policies", LINKS + ", pg AS (SELECT *, (row_number() OVER (ORDER BY doc_id, s) - 1) // 16 AS pg FROM lk), n AS (SELECT *, lead(pg) OVER (PARTITION BY doc_id, p ORDER BY s) AS sp FROM pg) SELECT 'cross_page' AS policy, count(*) FILTER (rs IS NOT NULL AND sp <> pg) AS kept FROM n UNION ALL SELECT 'subtree', count(*) FILTER (rs IS NOT NULL AND z > 10) FROM n")
+def pointer_policies(spark, sf_dir):
+    placed = links.pages(org_links(spark, sf_dir), 16)
+    one = lambda policy: links.prune_links(placed, policy, 10).agg(F.count("kept_sibling").alias("kept")).select(F.lit(policy).alias("policy"), "kept")
+    return one("cross_page").unionByName(one("subtree"))
+
+
 def update_log(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
     """Employees without one in ten, and a log that inserts those and then deletes another tenth of all."""
     a = emp_name(spark, sf_dir)[0]

@@ -73,3 +73,56 @@ def catalog(spark: SparkSession, sf_dir: str) -> DataFrame:
     made = made.unionByName(kind.join(doc, "p_brand").select("doc_id", F.lit("type").alias("tag"), F.array(F.lit(0), "t").alias("path")))
     made = made.unionByName(doc.select("doc_id", F.lit("brand").alias("tag"), F.array(F.lit(0)).alias("path")))
     return number_from_paths(made).select("doc_id", "tag", "start", "end", "level")
+
+
+def offsets(rows: DataFrame, parent: str, order: str, width: str = "width", span: int = 4096) -> DataFrame:
+    """Adds `offset`: the widths of earlier rows of the same parent, by an integer order key; a parent's rows are summed within
+    ranges of the key first, so no task orders all children of one parent."""
+    ranged = rows.withColumn("range", F.floor(F.col(order) / span))
+    sums = ranged.groupBy(parent, "range").agg(F.sum(width).alias("own"))
+    before = sums.select(parent, "range", (F.sum("own").over(W.partitionBy(parent).orderBy("range")) - F.col("own")).alias("before"))
+    inner = F.sum(width).over(W.partitionBy(parent, "range").orderBy(order).rowsBetween(W.unboundedPreceding, 0)) - F.col(width)
+    return ranged.withColumn("inner", inner).join(before, [parent, "range"]).withColumn("offset", F.col("before") + F.col("inner")).drop("inner", "before", "range")
+
+
+def trade(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """region, nation, customer, order and lineitem, a document a region; `attr` is a customer's segment or a line's return flag.
+
+    Widths are summed from the lines up, numbers given from the regions down; only foreign keys are joined. Customers without orders
+    and orders without lines are leaves.
+    """
+    line = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_extendedprice", "l_returnflag")
+    count = line.groupBy(F.col("l_orderkey").alias("o_orderkey")).agg((2 * F.count("*")).alias("inside"))
+    order = load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey").join(count, "o_orderkey", "left").withColumn("width", F.coalesce("inside", F.lit(0)) + 2).drop("inside")
+    total = lambda rows, key, name: rows.groupBy(F.col(key).alias(name)).agg(F.sum("width").alias("inside"))
+    wide = lambda rows, inside, key: rows.join(inside, key, "left").withColumn("width", F.coalesce("inside", F.lit(0)) + 2).drop("inside")
+    customer = wide(load(spark, sf_dir, "customer").select("c_custkey", "c_nationkey", "c_mktsegment"), total(order, "o_custkey", "c_custkey"), "c_custkey")
+    nation = wide(load(spark, sf_dir, "nation").select("n_nationkey", "n_regionkey"), total(customer, "c_nationkey", "n_nationkey"), "n_nationkey")
+    region = wide(load(spark, sf_dir, "region").select("r_regionkey"), total(nation, "n_regionkey", "r_regionkey"), "r_regionkey")
+
+    def under(rows, parents, link, own, key):
+        """Starts of children from their parents' (key, doc_id, start)."""
+        return offsets(rows, link, own).join(parents.select(F.col(key).alias(link), "doc_id", F.col("start").alias("up")), link).withColumn("start", F.col("up") + 1 + F.col("offset")).drop("up", "offset")
+
+    region = region.withColumns({"doc_id": F.col("r_regionkey").cast("long"), "start": F.lit(1).cast("long")})
+    nation = under(nation, region, "n_regionkey", "n_nationkey", "r_regionkey")
+    customer = under(customer, nation, "c_nationkey", "c_custkey", "n_nationkey")
+    order = under(order, customer, "o_custkey", "o_orderkey", "c_custkey")
+    place = F.row_number().over(W.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_extendedprice"))
+    line = line.withColumn("k", place).join(order.select(F.col("o_orderkey").alias("l_orderkey"), "doc_id", F.col("start").alias("up")), "l_orderkey").withColumns({"start": F.col("up") + 2 * F.col("k") - 1, "width": F.lit(2)})
+    none, out = F.lit(None).cast("string"), None
+    for level, (tag, rows, key, attr) in enumerate([("region", region, "r_regionkey", none), ("nation", nation, "n_nationkey", none), ("customer", customer, "c_custkey", F.col("c_mktsegment")), ("order", order, "o_orderkey", none), ("lineitem", line, "l_orderkey", F.col("l_returnflag"))], 1):
+        one = rows.select("doc_id", F.lit(tag).alias("tag"), F.col("start").cast("long").alias("start"), (F.col("start") + F.col("width") - 1).cast("long").alias("end"), F.lit(level).alias("level"), F.col(key).cast("long").alias("node_id"), attr.alias("attr"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def sessions(spark: SparkSession, sf_dir: str, gap: int = 21_600_000_000) -> DataFrame:
+    """session and event elements on the axis of microseconds, a document a user; a session ends after a pause of `gap`."""
+    at = F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', cast(ts as timestamp_ntz))")
+    w = W.partitionBy("user_id").orderBy("at")
+    e = load(spark, sf_dir, "events").select(F.col("user_id").cast("long").alias("doc_id"), F.col("user_id"), at.alias("at"), "event_id")
+    pause = F.col("at") - F.lag("at").over(w)
+    numbered = e.withColumn("session", F.sum(F.when(pause.isNull() | (pause > gap), 1).otherwise(0)).over(w))
+    tops = numbered.groupBy("doc_id", "session").agg((F.min("at") - 1).alias("start"), (F.max("at") + 1).alias("end")).select("doc_id", F.lit("session").alias("tag"), "start", "end", F.lit(1).alias("level"), F.col("session").cast("long").alias("node_id"))
+    return tops.unionByName(numbered.select("doc_id", F.lit("event").alias("tag"), F.col("at").alias("start"), F.col("at").alias("end"), F.lit(2).alias("level"), F.col("event_id").cast("long").alias("node_id")))
