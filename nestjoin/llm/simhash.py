@@ -48,18 +48,32 @@ def fingerprints(df: DataFrame, width: int = 3, id_col: str = "doc_id", text_col
 
 
 #: MinHash signs of a text (one byte each) and pairs of them that are the bands of the similarity mode.
-SIGNS, BANDS = 64, 6
+SIGNS, BANDS = 64, 12
+#: Bytes of shingle sets of one candidate component that a task holds twice at most; larger ones are dealt into chunks.
+SET_BYTES = 32 << 20
 _MULTIPLY = np.array([(0x9E3779B97F4A7C15 * (2 * k + 3) ^ (k << 40)) & (2**64 - 1) | 1 for k in range(SIGNS)], np.uint64)
 
 
-def sketch(text: str, width: int) -> tuple[int, list[int], bytes]:
-    """Fingerprint, band keys and MinHash signs of the word shingles (the whole sequence if shorter; one empty shingle if none)."""
+def shingles(text: str, width: int) -> np.ndarray:
+    """Distinct hashes of the word shingles in order (of the whole sequence if shorter; of one empty shingle if none)."""
     import xxhash
 
     w = text.encode().lower().split()
     pieces = map(b" ".join, zip(*[w[i:] for i in range(width)], strict=False)) if len(w) >= width else [b" ".join(w)]
     digest = xxhash.xxh64_intdigest
-    h = np.array([digest(x, 42) for x in pieces], np.uint64)
+    return np.unique(np.array([digest(x, 42) for x in pieces], np.uint64))
+
+
+def set_key(h: np.ndarray) -> int:
+    """Hash of a set of shingles as signed integer: texts of equal sets share it, whatever they repeat."""
+    import xxhash
+
+    return int(np.uint64(xxhash.xxh64_intdigest(h.tobytes(), 42)).view(np.int64))
+
+
+def sketch(text: str, width: int) -> tuple[int, int, list[int], bytes]:
+    """Key, fingerprint, band keys and MinHash signs of the set of word shingles."""
+    h = shingles(text, width)
     least = np.full(SIGNS, ~np.uint64(0))
     with np.errstate(over="ignore"):
         for a in range(0, len(h), 4096):
@@ -68,7 +82,7 @@ def sketch(text: str, width: int) -> tuple[int, list[int], bytes]:
         bands = (least[: 2 * BANDS : 2] * np.uint64(31) ^ least[1 : 2 * BANDS : 2] * np.uint64(0x9E3779B97F4A7C15)).view(np.int64)
     bits = np.unpackbits(h.view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
     fp = int(np.packbits(np.add.reduce(bits, axis=0, dtype=np.uint32) * 2 > len(h), bitorder="little").view(np.int64)[0])
-    return fp, bands.tolist(), (least >> np.uint64(20)).astype(np.uint8).tobytes()
+    return set_key(h), fp, bands.tolist(), (least >> np.uint64(20)).astype(np.uint8).tobytes()
 
 
 # --- bit-sliced comparison -------------------------------------------------------------------------------------------
@@ -286,34 +300,114 @@ def near_duplicates(df: DataFrame, width: int = 3, radius: int = 2, id_col: str
     return got.join(named, "fp").select(F.col("id").alias(id_col), F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def keep_one(df: DataFrame, width: int = 5, radius: int = 14, share: float = 0.78, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows, all columns, with one row (the smallest id) of each group of near copies: word shingles of `width`, similarity 0.8.
+def exact_forest(sets: list[np.ndarray], least: float) -> list[tuple[int, int]]:
+    """Edges of a spanning forest of the pairs of `sets` (distinct hashes) whose Jaccard similarity is at least `least`.
+
+    Pairs that are connected already aren't compared, nor are those whose sizes alone rule the similarity out.
+    """
+    size = np.array([len(x) for x in sets])
+    _, flat = np.unique(np.concatenate(sets), return_inverse=True)
+    ids = np.split(flat, np.cumsum(size)[:-1])
+    label, mark, out = np.arange(len(sets)), np.zeros(int(flat.max()) + 1, bool), []
+    for i in range(len(sets) - 1):
+        js = i + 1 + np.flatnonzero((label[i + 1 :] != label[i]) & (np.minimum(size[i + 1 :], size[i]) >= least * np.maximum(size[i + 1 :], size[i]) - 1e-6))
+        if not len(js):
+            continue
+        mark[ids[i]] = True
+        for j in js.tolist():
+            if label[j] != label[i]:
+                both = int(np.count_nonzero(mark[ids[j]]))
+                if both / (size[i] + size[j] - both) >= least:
+                    label[label == label[j]] = label[i]
+                    out.append((i, j))
+        mark[ids[i]] = False
+    return out
+
+
+def verified_links(sets: DataFrame, least: float) -> DataFrame:
+    """Edges (u, v) of keys that connect what `sets` (root, key, data: the shingle hashes) links at Jaccard `least` within a root.
+
+    A root with many bytes is dealt into chunks, and each pair of chunks is a group: exact, in many tasks.
+    """
+    large = sets.groupBy("root").agg(F.ceil(F.sum(F.length("data")) / SET_BYTES).alias("chunks")).where("chunks > 1")
+    warm = sets.join(large, "root", "left_anti").select("root", F.lit(0).cast("long").alias("c"), F.lit(0).cast("long").alias("d"), "key", "data")
+    dealt = sets.join(large, "root").withColumn("own", F.pmod(F.xxhash64("key"), F.col("chunks"))).withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("chunks") - 1)))
+    grouped = warm.unionByName(dealt.select("root", F.least("own", "other").alias("c"), F.greatest("own", "other").alias("d"), "key", "data"))
+
+    def work(batches):
+        at, keys, held = None, [], []
+
+        def edges():
+            return [(max(keys[i], keys[j]), min(keys[i], keys[j])) for i, j in exact_forest(held, least)] if len(held) > 1 else []
 
-    At that similarity about ten of 64 bits differ, too many for tables of bits, so fingerprints meet in bands of two MinHash
-    values (six bands: 99.7 of 100 pairs at 0.8 meet). Bit-sliced distance then keeps the pairs within `radius`, and MinHash signs
-    confirm the similarity. Null texts are copies of empty ones; a row with a null id goes if a copy has an id;
-    repeated rows leave one.
+        for batch in batches:
+            found = []
+            for root, c, d, k, data in zip(*(batch.column(i).to_pylist() for i in range(5)), strict=True):
+                if (root, c, d) != at:
+                    found += edges()
+                    at, keys, held = (root, c, d), [], []
+                keys.append(k)
+                held.append(np.frombuffer(data, np.uint64))
+            if found:
+                yield pa.RecordBatch.from_arrays([pa.array([e[i] for e in found], pa.int64()) for i in (0, 1)], names=["u", "v"])
+        found = edges()
+        if found:
+            yield pa.RecordBatch.from_arrays([pa.array([e[i] for e in found], pa.int64()) for i in (0, 1)], names=["u", "v"])
+
+    ordered = grouped.repartition("root", "c", "d").sortWithinPartitions("root", "c", "d", "key")
+    return map_arrow(ordered, work, T.StructType([T.StructField("u", T.LongType()), T.StructField("v", T.LongType())]))
+
+
+def keep_one(df: DataFrame, width: int = 5, radius: int = 28, share: float = 0.55, id_col: str = "doc_id", text_col: str = "text", least: float = 0.8) -> DataFrame:
+    """The rows, all columns, with one row (the smallest id) of each group of near copies: word shingles of `width`, similarity `least`.
+
+    Candidates: sets of shingles meet in bands of two MinHash values (of pairs at 0.8, all but some 5 in a million meet in one of
+    twelve); bit-sliced distance and MinHash signs drop those far below the similarity. Candidates only make components:
+    within each, the Jaccard similarity of the sets themselves decides what is linked. Null texts are copies of empty ones; a
+    row with a null id goes if a copy has an id; repeated rows leave one.
     """
-    fields = [T.StructField("fp", T.LongType()), T.StructField("bands", T.ArrayType(T.LongType())), T.StructField("signs", T.BinaryType())]
-    got = cut(map_texts(df, id_col, text_col, lambda: lambda texts: list(zip(*[sketch(t, width) for t in texts], strict=True)), fields).withColumnRenamed(id_col, "id"))
-    classes = cut(got.groupBy("fp", "signs").agg(F.min("id").alias("rep"), F.first("bands").alias("bands")))
-    named = classes.where("rep is not null")
-    roots = components(banded_links(named, radius, share))
-    gone = roots.select("node")
-    kept = classes.join(gone, F.col("rep") == F.col("node"), "left_anti").select("rep", "fp", "signs")
-    rows = got.join(kept, ["fp", "signs"]).where(F.col("id").eqNullSafe(F.col("rep"))).select(F.col("id").alias("_kept_id"), F.col("fp").alias("_kept_fp")).distinct()
-    marked = _with_fingerprint(df, width, text_col)
-    one = W.partitionBy(id_col, "_own_fp").orderBy(F.xxhash64(*df.columns))
-    chosen = marked.join(rows, F.col(id_col).eqNullSafe(F.col("_kept_id")) & (F.col("_own_fp") == F.col("_kept_fp")), "left_semi")
+    fields = [T.StructField("key", T.LongType()), T.StructField("fp", T.LongType()), T.StructField("bands", T.ArrayType(T.LongType())), T.StructField("signs", T.BinaryType())]
+    got = map_texts(df, id_col, text_col, lambda: lambda texts: list(zip(*[sketch(t, width) for t in texts], strict=True)), fields).withColumnRenamed(id_col, "id")
+    classes = cut(got.groupBy("key").agg(F.min("id").alias("rep"), *[F.first(c).alias(c) for c in ("fp", "bands", "signs")]))
+    near = components(banded_links(classes.select("fp", F.col("key").alias("rep"), "bands", "signs"), radius, share))
+    near = near.unionByName(near.select(F.col("root").alias("node"), "root").distinct())
+    ids = classes.select("key", "rep")
+    members = near.join(ids, F.col("node") == F.col("key")).select(F.col("key").alias("_own_key"), _tag("rep").alias("_own_id"), "root")
+    texts = _with_key(df.select(F.col(id_col).alias("_id"), F.col(text_col).cast("string").alias("_text")), width, "_id", "_text")
+    texts = texts.join(members, ["_own_key", "_own_id"]).dropDuplicates(["_own_key", "_own_id"]).select("root", F.col("_own_key").alias("key"), "_text")
+    links_ = verified_links(cut(_sets(texts, width)), least)
+    roots = components(links_)
+    label = ids.join(roots, F.col("key") == F.col("node"), "left").withColumn("root", F.coalesce("root", "key"))
+    kept = label.groupBy("root").agg(F.min(F.struct(F.col("rep").isNull().alias("none"), "rep", "key")).alias("first"))
+    kept = kept.select(F.col("first.key").alias("_own_key"), _tag("first.rep").alias("_own_id"))
+    chosen = _with_key(df, width, id_col, text_col).join(kept, ["_own_key", "_own_id"], "left_semi")
+    one = W.partitionBy("_own_key", "_own_id").orderBy(F.xxhash64(*df.columns))
     return chosen.withColumn("_own_no", F.row_number().over(one)).where("_own_no = 1").select(*df.columns)
 
 
-def _with_fingerprint(df: DataFrame, width: int, text_col: str) -> DataFrame:
+def _tag(id_col: str):
+    """An id as text that is never null, so that it joins by plain equality."""
+    return F.coalesce(F.concat(F.lit("i"), F.col(id_col).cast("string")), F.lit("n"))
+
+
+def _with_key(df: DataFrame, width: int, id_col: str, text_col: str) -> DataFrame:
+    """`df` with the key of each row's set of shingles and its id as text (`_own_key`, `_own_id`)."""
     at = df.columns.index(text_col)
 
     def work(batches):
         for b in batches:
             if b.num_rows:
-                yield pa.RecordBatch.from_arrays([*b.columns, pa.array([sketch(t or "", width)[0] for t in b.column(at).to_pylist()], pa.int64())], names=[*b.schema.names, "_own_fp"])
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array([set_key(shingles(t or "", width)) for t in b.column(at).to_pylist()], pa.int64())], names=[*b.schema.names, "_own_key"])
+
+    return map_arrow(df, work, T.StructType([*df.schema, T.StructField("_own_key", T.LongType())])).withColumn("_own_id", _tag(id_col))
+
+
+def _sets(texts: DataFrame, width: int) -> DataFrame:
+    """(root, key, data) of (root, key, _text): the shingle hashes as bytes."""
+
+    def work(batches):
+        for b in batches:
+            if b.num_rows:
+                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([shingles(t or "", width).tobytes() for t in b.column(2).to_pylist()], pa.binary())], names=["root", "key", "data"])
 
-    return map_arrow(df, work, T.StructType([*df.schema, T.StructField("_own_fp", T.LongType())]))
+    return map_arrow(texts, work, T.StructType([T.StructField("root", T.LongType()), T.StructField("key", T.LongType()), T.StructField("data", T.BinaryType())]))

@@ -341,6 +341,41 @@ def test_keep_one(spark, docs, awkward, monkeypatch):
     assert {r.doc_id for r in simhash.keep_one(docs).collect()} == want
 
 
+def plain_kept(texts, width=5, least=0.8):
+    sets = [{tuple(w[i : i + width]) for i in range(len(w) - width + 1)} for w in (t.split() for t in texts)]
+    root = list(range(len(texts)))
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i, x in enumerate(sets):
+        for j in range(i):
+            if len(x & sets[j]) / len(x | sets[j]) >= least:
+                a, b = find(i), find(j)
+                root[max(a, b)] = min(a, b)
+    return {i for i in root if find(i) == i}
+
+
+def test_keep_one_decides_by_exact_similarity(spark, monkeypatch):
+    rng = np.random.default_rng(7)
+    texts = []
+    for b in range(150):  # pairs of similarity 0.75 to 0.9
+        base = [f"b{b}w{i}" for i in range(204)]
+        other, n = list(base), int(rng.integers(2, 7))
+        for i in range(n):
+            other[10 + 190 * i // n] = f"b{b}x{i}"
+        texts += [" ".join(base), " ".join(other)]
+    texts.append(" ".join([*texts[0].split(), *texts[0].split()[:100] * 6]))  # the same shingles but four, repeated
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    want = plain_kept(texts)
+    assert 160 < len(want) < 290
+    assert {r.doc_id for r in simhash.keep_one(df).collect()} == want
+    monkeypatch.setattr(simhash, "SET_BYTES", 1000)  # chunks of a component give the same
+    assert {r.doc_id for r in simhash.keep_one(df).collect()} == want
+
+
 def test_pipeline(spark, small):
     import corpus_pipeline
 
