@@ -1,9 +1,11 @@
 """Mixing sources to target weights by a low-discrepancy schedule. DataFrame functions only.
 
 Slot k of the schedule is the point frac(k * golden ratio); cumulative target shares map it to a source, and slots are
-ranked within their source. Each source is shuffled (by a hash of its ids) and cut into blocks of equal words. Slot
+ranked within their source. Each source is shuffled (by a hash of its ids) and cut into equal blocks of its own size. Slot
 number r of a source takes its block r, going round the blocks again when they are used up; joining the blocks
-with their numbers of uses gives the words that each document gives to the mix.
+with their numbers of uses gives the words that each document gives to the mix. The words that a source's slots leave open,
+less than a few of its blocks, or all of a source too small for a slot, follow where the last slot ended: the
+words taken of each source are its target, rounded.
 """
 
 from __future__ import annotations
@@ -82,18 +84,30 @@ def mix(df: DataFrame, weights: Sequence[float] = (5, 2, 1), cap: float = 3, id_
     one = W.partitionBy(F.lit(0))
     goal = goal.withColumn("all", F.sum("target").over(one)).withColumn("block", F.greatest(F.lit(1), F.floor(F.col("all") / SLOTS)).cast("long"))
     goal = goal.withColumn("high", F.coalesce(F.sum("target").over(one.orderBy("place")) / F.col("all"), F.lit(0.0))).withColumn("low", F.coalesce(F.lag("high").over(one.orderBy("place")), F.lit(0.0)))
-    goal = cut(goal.withColumns({"key": F.coalesce(F.concat(F.lit("s"), "source"), F.lit("n")), "blocks": F.greatest(F.lit(1), F.ceil(F.col("source_size") / F.col("block"))).cast("long")}).drop("source"))
+    goal = cut(goal.withColumn("key", F.coalesce(F.concat(F.lit("s"), "source"), F.lit("n"))).drop("source"))
+    slots = cut(schedule(goal.where(F.col("high") > F.col("low")), F.ceil(F.col("all") / F.col("block")).cast("long")))
+    # each source has blocks of its own size, so many that its slots take its target or less; what is left follows by words
+    goal = goal.join(slots.groupBy("place").agg(F.count("*").alias("slots")), "place", "left").fillna(0, ["slots"])
+    goal = goal.withColumns({"goal": F.round("target").cast("long"), "blocks": F.greatest(F.lit(1), F.when(F.col("target") > 0, F.ceil(F.col("slots") * F.col("source_size") / F.col("target")))).cast("long"), "n": F.greatest(F.lit(1), "source_size")})
+    goal = cut(goal.withColumn("reached", F.floor(F.col("slots") / F.col("blocks")) * F.col("source_size") + F.expr("(slots % blocks) * source_size div blocks")))
     # uses of each block: ranks go round the blocks of their source
-    slots = schedule(goal.where(F.col("high") > F.col("low")), F.ceil(F.col("all") / F.col("block")).cast("long"))
-    uses = slots.join(goal.select("place", "blocks"), "place").groupBy("place", (F.col("rank") % F.col("blocks")).alias("no")).agg(F.least(F.count("*"), F.lit(int(cap))).alias("uses"))
+    uses = slots.join(goal.select("place", "blocks"), "place").groupBy("place", (F.col("rank") % F.col("blocks")).alias("no")).agg(F.count("*").alias("uses"))
     # positions of documents in their shuffled source: the start of a bucket, then a running sum within it
-    starts = sums.select("key", "bucket", (F.sum("sum").over(W.partitionBy("key").orderBy("bucket")) - F.col("sum")).alias("start")).join(goal.select("key", "place", "source_size", "target", "block"), "key")
+    starts = sums.select("key", "bucket", (F.sum("sum").over(W.partitionBy("key").orderBy("bucket")) - F.col("sum")).alias("start")).join(goal.select("key", "place", "source_size", "target", "n", "blocks", "goal", "reached"), "key")
     local = W.partitionBy("key", "bucket").orderBy("h", F.col("id").cast("string"), "size")
     placed = base.withColumns({"until": F.sum("size").over(local.rowsBetween(W.unboundedPreceding, 0)), "no_in_bucket": F.row_number().over(local)}).join(starts, ["key", "bucket"])
     placed = placed.withColumn("to", F.col("start") + F.col("until")).withColumn("from", F.col("to") - F.col("size"))
-    pieces = placed.withColumn("no", F.explode(F.sequence(F.floor(F.col("from") / F.col("block")), F.floor(F.greatest(F.col("from"), F.col("to") - 1) / F.col("block")))))
-    words = F.least("to", (F.col("no") + 1) * F.col("block")) - F.greatest("from", F.col("no") * F.col("block"))
+    # block i holds the words from i * n / blocks up to (i + 1) * n / blocks, rounded down
+    block_of = "((({0} + 1) * blocks - 1) div n)"
+    pieces = placed.withColumn("no", F.explode(F.expr(f"sequence({block_of.format('`from`')}, {block_of.format('greatest(`from`, `to` - 1)')})")))
+    words = F.least("to", F.expr("(no + 1) * n div blocks")) - F.greatest("from", F.expr("no * n div blocks"))
     joined = pieces.withColumn("words", words).join(uses, ["place", "no"], "left")
     carried = [f"kept_{i}" for i in range(len(keep))]
-    whole = joined.groupBy("key", "bucket", "no_in_bucket").agg(*[F.first(c).alias(c) for c in [*carried, "id", "size", "source_size", "target"]], F.sum(F.col("words") * F.coalesce("uses", F.lit(0))).alias("taken"))
-    return whole.select(F.col("id").alias(id_col), *[F.col(k).alias(c) for k, c in zip(carried, keep, strict=True)], "size", "source_size", F.col("target").cast("double").alias("target"), F.col("taken").cast("long").alias("taken"))
+    whole = joined.groupBy("key", "bucket", "no_in_bucket").agg(*[F.first(c).alias(c) for c in [*carried, "id", "size", "source_size", "target", "from", "n", "goal", "reached"]], F.sum(F.col("words") * F.coalesce("uses", F.lit(0))).alias("taken"))
+    taken = F.col("taken") + going_round("goal") - going_round("reached")
+    return whole.select(F.col("id").alias(id_col), *[F.col(k).alias(c) for k, c in zip(carried, keep, strict=True)], "size", "source_size", F.col("target").cast("double").alias("target"), taken.cast("long").alias("taken"))
+
+
+def going_round(words: str) -> Column:
+    """Words of a document (`from`, `size`) among the first `words` of its source, read round and round (`n` words a round)."""
+    return F.expr(f"({words} div n) * size + greatest(0, least(size, {words} % n - `from`))")

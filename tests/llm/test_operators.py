@@ -129,6 +129,22 @@ def test_mixing(spark, docs, awkward):
     assert mixing.mix(none(spark)).count() == 0
 
 
+def test_mixing_reaches_small_targets(spark):
+    def rows(source, docs, words):
+        return [(f"{source}{i}", source, "w " * words) for i in range(docs)]
+
+    # `a` is huge, `b` and `c` one document each of less than two slots' words, `e` a single word
+    data = rows("a", 400, 5000) + rows("b", 1, 7) + rows("c", 1, 23) + rows("d", 90, 10) + rows("e", 1, 1)
+    df = spark.createDataFrame(data, "doc_id string, source string, text string")
+    taken, target = collections.defaultdict(int), {}
+    for r in mixing.mix(df, weights=(5, 2, 1, 1, 1), keep=["source"]).collect():
+        taken[r.source] += r.taken
+        target[r.source] = r.target
+        assert r.taken <= 3 * r["size"]
+    assert {s: abs(taken[s] - t) <= 0.5 for s, t in target.items()} == dict.fromkeys("abcde", True)
+    assert [taken[s] for s in "bcde"] == [21, 69, 2700, 3]
+
+
 def test_schedule_is_low_discrepancy(spark):
     shares = spark.createDataFrame([(1, 0.0, 0.7), (2, 0.7, 0.9), (3, 0.9, 1.0)], "place int, low double, high double")
     rows = mixing.schedule(shares, F.lit(1000), 1000).collect()
