@@ -149,7 +149,7 @@ def backoff_scores(df: DataFrame, order: int = 3, min_count: int = 2, id_col: st
         total = np.bincount(back, weights=np.concatenate([unpack(x, np.uint32) for x in counts])).astype(np.int64)
         total[total < min_count] = 0
         ends = np.cumsum([len(g) for g in grams])
-        return pa.table({"shard": group.column("shard"), "bucket": group.column("bucket"), "totals": pa.array([pack(np.minimum(x, 2**32 - 1).astype(np.uint32)) for x in np.split(total[back], ends[:-1])], pa.binary())})
+        return pa.table({"shard": group.column("shard"), "bucket": group.column("bucket"), "totals": pa.array([pack(x.astype(np.uint64)) for x in np.split(total[back], ends[:-1])], pa.binary())})
 
     out = T.StructType([T.StructField("id", df.schema[id_col].dataType), *(T.StructField(c, T.LongType()) for c in ("n_words", "n_single", "n_full")), T.StructField("part", T.DoubleType())])
 
@@ -159,7 +159,7 @@ def backoff_scores(df: DataFrame, order: int = 3, min_count: int = 2, id_col: st
         b = pa.ipc.open_stream(docs.column("data")[0].as_py()).read_all()
         g = Grams(b.column(1).to_pylist(), order)
         got = sorted(zip(table.column("bucket").to_pylist(), table.column("totals").to_pylist(), strict=True))
-        total = np.concatenate([unpack(x, np.uint32) for _, x in got]).astype(np.int64) if got else np.zeros(1, np.int64)
+        total = np.concatenate([unpack(x, np.uint64) for _, x in got]).astype(np.int64) if got else np.zeros(1, np.int64)
         return pa.Table.from_arrays([b.column(0), *(pa.array(x) for x in g.scores(total))], schema=to_arrow_schema(out))
 
     text, binary = T.StringType(), T.BinaryType()

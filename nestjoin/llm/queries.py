@@ -42,7 +42,7 @@ def op5_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_lm_score(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lm_score.backoff_scores(table(spark, sf_dir, "documents"))
+    return lm_score.backoff_scores(table(spark, sf_dir, "documents"), min_count=1)
 
 
 def op7_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:

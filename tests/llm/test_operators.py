@@ -234,6 +234,20 @@ def test_lm_score(spark, docs, awkward):
     assert lm_score.backoff_scores(none(spark)).count() == 0
 
 
+def test_lm_score_query_counts_every_ngram(spark, docs, small):
+    from nestjoin.llm.queries import op6_lm_score
+
+    of = [(r.doc_id, (r.text or "").encode().lower().split()) for r in docs.collect()]
+    counts = collections.Counter(g for _, w in of for k in (1, 2, 3) for g in zip(*[w[j:] for j in range(k)], strict=False))
+    total, want = sum(len(w) for _, w in of), []
+    for i, w in of:  # every n-gram of a text is in the corpus, so no word backs off
+        s = sum(math.log10(counts[g] / counts[g[:-1]] if len(g) > 1 else counts[g] / total) for g in (tuple(w[max(0, k - 2) : k + 1]) for k in range(len(w))))
+        want.append((i, len(w), max(0, len(w) - 2), min(1, len(w)), s))
+    got = sorted((r.doc_id, r.n_words, r.n_full, r.n_single, r.log10_sum) for r in op6_lm_score(spark, small).collect())
+    assert [x[:4] for x in got] == sorted(x[:4] for x in want)
+    assert np.allclose([x[4] for x in got], [x[4] for x in sorted(want)], atol=1e-6)
+
+
 def test_classifiers_held_out(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
     for got, label, floor in ((quality_classifier.quality_scores(docs, labels), "quality", 0.97), (toxicity.toxicity_scores(docs, labels), "toxic", 0.95)):
