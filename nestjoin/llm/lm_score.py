@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from nestjoin.llm.common import cut, map_arrow, mix, words_of
+from nestjoin.llm.common import cut, input_bytes, map_arrow, mix, pack, unpack, words_of
 
 #: Bytes of input that one bucket of the count table stands for about, and buckets at least.
 BUCKET_BYTES, LEAST_BUCKETS = 4 << 20, 256
@@ -25,21 +25,6 @@ BACKOFF = 0.4
 SEPARATORS = np.array([b == 0x20 or 0x09 <= b <= 0x0D for b in range(256)])
 
 
-def pack(a: np.ndarray) -> bytes:
-    """Byte planes of an array, compressed."""
-    import zstandard
-
-    flat = np.ascontiguousarray(a)
-    return zstandard.ZstdCompressor(level=1).compress(np.ascontiguousarray(flat.view(np.uint8).reshape(len(flat), -1).T).tobytes())
-
-
-def unpack(data: bytes, dtype) -> np.ndarray:
-    import zstandard
-
-    raw = np.frombuffer(zstandard.ZstdDecompressor().decompress(data), np.uint8)
-    return np.ascontiguousarray(raw.reshape(np.dtype(dtype).itemsize, -1).T).view(dtype).reshape(-1)
-
-
 class Grams:
     """The n-grams of a list of texts: distinct hashes in order, and for each word and length the place of its gram (-1: none)."""
 
@@ -104,9 +89,7 @@ def backoff_scores(df: DataFrame, order: int = 3, min_count: int = 2, id_col: st
     and score 0. Null ids and repeated rows are kept; an empty table gives an empty result.
     """
     rows = df.select(F.col(id_col).alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
-    if size > 1 << 55:  # the plan doesn't know its size (rows of an RDD, say)
-        size = BUCKET_BYTES * 16 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    size = input_bytes(df, BUCKET_BYTES * 16 * int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     bits = min(30, max(LEAST_BUCKETS - 1, size // BUCKET_BYTES).bit_length())
 
     def shards(batches):
