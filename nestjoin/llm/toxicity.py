@@ -1,10 +1,11 @@
 """Toxicity by compression distance: zstandard dictionaries of ordinary and of toxic text, compared window by window.
 
-Both dictionaries are raw content that zstandard takes as history. The ordinary one holds segments of ordinary texts; the toxic
-one holds the same and the segments that mark toxic texts, chosen by how much oftener they are in toxic documents. What
-is common to both compresses alike, so a window's difference of compressed lengths shows its toxic content only. Windows
-are sorted by thresholds of that difference, each step with odds learnt from labelled texts, and an isotonic map
-turns the sum of a document's odds into a score.
+Two dictionaries are trained apart by the library's own trainer: one on whole ordinary texts, one on toxic texts. A toxic
+label says only that some window of a text is toxic, so windows that ordinary texts hold too are left out of the toxic
+training. A window (a word, or a piece of a very long one) is compressed twice: after the ordinary dictionary alone and
+after both; what it is shorter in the second case is its toxic content. For each length of a window the differences
+have odds that labelled texts calibrate; a document's largest and summed odds go through a logistic and an
+isotonic map to its score.
 """
 
 from __future__ import annotations
@@ -19,104 +20,100 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from nestjoin.llm.calibration import Isotonic
-from nestjoin.llm.common import fold, map_texts, training_rows
-
-#: Labelled documents that are learnt from at most, and bytes of each of them.
-SAMPLE, SAMPLE_BYTES = 10_000, 20_000
-#: Bytes of a window and between starts of windows; bytes of the ordinary dictionary; segments of the toxic one at most.
-WINDOW, STRIDE, CONTENT, SEGMENTS = 64, 48, 32_768, 256
-#: Thresholds of a window's difference: each length between these has its own calibrated odds.
-LOWEST, HIGHEST = -2, 12
-#: Bytes that both dictionaries end with and that are put behind each window: so no window is stored uncompressed.
-TAIL = 64
-
-
-def folded(text: str) -> bytes:
-    """Lower case, runs of white space as one space, with a space at both ends."""
-    return b" " + b" ".join(text.lower().encode().split()) + b" "
-
-
-def windows(data: bytes) -> list[bytes]:
-    return [data[i : i + WINDOW] for i in range(0, max(1, len(data) - (WINDOW - STRIDE)), STRIDE)]
+from nestjoin.llm.common import cut, fold, map_texts, training_rows
+
+#: Labelled documents, and bytes of their texts, that are learnt from at most. Rows are taken whole, in order of a hash, until either is reached.
+SAMPLE, SAMPLE_BYTES = 10_000, 64 << 20
+#: Bytes of the trained dictionaries, and the trainer's segment and matched lengths.
+ORDINARY, TOXIC, SEGMENT, MATCHED = 131_072, 4_096, 16, 8
+#: Words of a sample that the trainer of the ordinary dictionary gets; every text is cut into such passages from end to end.
+PASSAGE = 30
+#: Bytes of a window at most; longer words are cut into several.
+WINDOW = 64
+#: Differences and window lengths (up to the last of each) that have odds of their own, and rows that the prior of the odds weighs.
+LOWEST, HIGHEST, LONGEST, PRIOR = -5, 10, 20, 2.0
+#: Common words of ordinary texts that end both histories and follow each window: so no window is stored uncompressed.
+TAIL_WORDS = 12
+#: Windows whose differences a process remembers at most.
+CACHE = 1 << 19
+
+
+def windows(text: str) -> list[bytes]:
+    """The text's words in lower case with a space at both ends; without words one space."""
+    room, out = WINDOW - 2, []
+    for w in text.lower().encode().split():
+        out += [b" " + w + b" "] if len(w) <= room else [b" " + w[i : i + room] + b" " for i in range(0, len(w), room)]
+    return out or [b" "]
+
+
+def trained(samples: list[bytes], size: int) -> bytes:
+    """Content of a dictionary of `size` bytes by the library's trainer; the samples themselves where they are too few to train on."""
+    import zstandard as z
+
+    joined = b"".join(samples)
+    if len(samples) < 8 or len(joined) < 2 * size:
+        return joined[:size]
+    try:
+        return z.train_dictionary(size, samples, k=SEGMENT, d=MATCHED, steps=4).as_bytes()
+    except z.ZstdError:  # samples without anything that repeats
+        return joined[:size]
 
 
 class Distance:
-    """Two compressors, the odds of a window's difference and the calibration of a document."""
+    """Histories of both compressors, the odds of a window's difference and the calibration of a document."""
 
-    def __init__(self, ordinary: bytes, toxic: bytes):
-        self.ordinary, self.toxic, self.odds, self.calibrate = ordinary, toxic, np.zeros(HIGHEST - LOWEST + 1), None
-        self.beta = np.zeros(9)
+    def __init__(self, ordinary: bytes, toxic: bytes, tail: bytes):
+        self.histories, self.tail = (ordinary + tail, toxic + ordinary + tail), tail
+        self.odds, self.calibrate, self.beta = np.zeros((LONGEST + 1) * (HIGHEST - LOWEST + 1)), None, np.zeros(9)
+        self.known: dict[bytes, int] = {}
 
     def __getstate__(self):
-        return {k: v for k, v in self.__dict__.items() if k != "pair"}
+        return {k: v for k, v in self.__dict__.items() if k != "pair"} | {"known": {}}
 
     def compressors(self):
         import zstandard as z
 
         if not hasattr(self, "pair"):
             made = []
-            for content in (self.ordinary, self.toxic):
-                how = z.ZstdCompressionParameters.from_level(7, min_match=4, write_checksum=0, write_content_size=0, write_dict_id=0)
-                known = z.ZstdCompressionDict(content, dict_type=z.DICT_TYPE_RAWCONTENT)
-                known.precompute_compress(compression_params=how)
-                made.append(z.ZstdCompressor(dict_data=known, compression_params=how))
+            for content in self.histories:
+                how = z.ZstdCompressionParameters.from_level(12, min_match=4, write_checksum=0, write_content_size=0, write_dict_id=0)
+                held = z.ZstdCompressionDict(content, dict_type=z.DICT_TYPE_RAWCONTENT)
+                held.precompute_compress(compression_params=how)
+                made.append(z.ZstdCompressor(dict_data=held, compression_params=how))
             self.pair = made
         return self.pair
 
-    def differences(self, text: str) -> np.ndarray:
-        """Bytes that each window is shorter with the toxic dictionary."""
-        a, b = (c.compress for c in self.compressors())
-        tail = self.ordinary[-TAIL:]
-        return np.array([len(a(w)) - len(b(w)) for w in (x + tail for x in windows(folded(text)))])
-
-    def features(self, d: np.ndarray) -> np.ndarray:
-        """What the windows' differences, between the calibrated thresholds, say for toxic text: largest odds, their sum, the length."""
-        odds = self.odds[np.clip(d, LOWEST, HIGHEST) - LOWEST]
+    def difference(self, window: bytes) -> int:
+        """Bytes that a window is shorter after the toxic dictionary."""
+        a, b = self.compressors()
+        return len(a.compress(window + self.tail)) - len(b.compress(window + self.tail))
+
+    def codes(self, text: str) -> np.ndarray:
+        """For each window of a text the place of its length and difference in the table of odds."""
+        known, out = self.known, []
+        for w in windows(text):
+            code = known.get(w)
+            if code is None:
+                if len(known) >= CACHE:
+                    known.clear()
+                steps = HIGHEST - LOWEST + 1
+                code = known[w] = min(len(w), LONGEST) * steps + min(max(self.difference(w), LOWEST), HIGHEST) - LOWEST
+            out.append(code)
+        return np.array(out)
+
+    def features(self, codes: np.ndarray) -> np.ndarray:
+        """What the windows say for toxic text: largest odds, their sums, the length."""
+        odds, n = self.odds[codes], len(codes)
         top = np.zeros(5)
         best = np.sort(odds)[::-1][:5]
         top[: len(best)] = np.maximum(best, 0)
-        n = len(d)
         return np.array([*top, float(np.maximum(odds, 0).sum()) / math.sqrt(n), float(odds.sum()) / math.sqrt(n), math.log1p(n), 1.0])
 
-    def raw(self, d: np.ndarray) -> float:
-        return float(self.features(d) @ self.beta)
+    def raw(self, codes: np.ndarray) -> float:
+        return float(self.features(codes) @ self.beta)
 
     def score(self, text: str) -> float:
-        return float(self.calibrate(np.array([self.raw(self.differences(text))]))[0]) if self.calibrate else 0.5
-
-
-def segments(toxic: list[bytes], other: list[bytes]) -> list[bytes]:
-    """Words and word beginnings that mark toxic texts: greedily the one that stands out in most texts not yet marked thrice.
-
-    A candidate's share of toxic documents, at its low end, must be three times its share of the others, at its high end.
-    """
-    def candidates(text: bytes) -> set[bytes]:
-        whole = {b" " + w + b" " for w in set(text.split()) if len(w) > 2}
-        return whole | {w[:k] for w in whole for k in range(5, min(len(w) - 1, 11))}
-
-    held = [candidates(t) for t in toxic]
-    inside, outside = Counter(c for x in held for c in x), Counter()
-    inside = Counter({c: a for c, a in inside.items() if a >= 4})
-    for t in other:
-        outside.update(c for c in candidates(t) if c in inside)
-    n, m, sure = len(toxic), len(other), {}
-    for c, a in inside.items():
-        b = outside[c]
-        odds = (a - 2 * math.sqrt(a)) / n / ((b + 2 * math.sqrt(b) + 2) / m)
-        if odds > 3:
-            sure[c] = min(odds, 30.0)
-    held = [x & sure.keys() for x in held]
-    marked, out = [0] * n, []
-    while sure and len(out) < SEGMENTS:
-        left = Counter(c for x, k in zip(held, marked, strict=True) if k < 3 for c in x if c in sure)
-        left = {c: k for c, k in left.items() if k >= 3}
-        if not left:
-            break
-        best = max(left, key=lambda c: (left[c] * sure[c] * len(c), c))
-        out.append(best)
-        sure = {c: x for c, x in sure.items() if not c.startswith(best) and not best.startswith(c)}
-        marked = [k + (best in x) for x, k in zip(held, marked, strict=True)]
-    return out
+        return float(self.calibrate(np.array([self.raw(self.codes(text))]))[0]) if self.calibrate else 0.5
 
 
 def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, rounds: int = 30) -> np.ndarray:
@@ -131,36 +128,63 @@ def logistic(x: np.ndarray, y: np.ndarray, ridge: float = 1.0, rounds: int = 30)
     return beta
 
 
+def passages(text: str) -> list[bytes]:
+    """All of a text in passages of PASSAGE words."""
+    w = text.lower().encode().split()
+    return [b" " + b" ".join(w[i : i + PASSAGE]) + b" " for i in range(0, len(w), PASSAGE)]
+
+
+def dictionaries(toxic: list[str], other: list[str]) -> tuple[bytes, bytes, bytes]:
+    """Content of the ordinary and the toxic dictionary, trained apart, and the common tail, from whole texts."""
+    seen: Counter[bytes] = Counter()
+    for t in other:
+        seen.update(windows(t))
+    plain = trained([p for t in other for p in passages(t)], ORDINARY)
+    marked = trained([x for x in (b"".join(w for w in windows(t) if w not in seen).replace(b"  ", b" ") for t in toxic) if x], TOXIC)
+    common = sorted(seen, key=lambda w: (-seen[w], w))[:TAIL_WORDS]
+    return plain, marked, b"".join(common).replace(b"  ", b" ")
+
+
 def train(rows: list[tuple[str, int]]) -> Distance | None:
     """Dictionaries from half of the rows, odds and calibration from the other; None without rows of both kinds."""
-    data = [(folded(t), y) for t, y in rows]
-    learn, tune = data[::2], data[1::2]
+    learn, tune = rows[::2], rows[1::2]
     toxic, other = ([t for t, y in learn if y == k] for k in (1, 0))
-    if not toxic or not other or len({y for _, y in tune}) < 2:
+    y = np.array([k for _, k in tune], float)
+    if not toxic or not other or len(set(y)) < 2:
         return None
-    content = b"".join(t[: max(64, CONTENT // len(other) + 1)] for t in other)[:CONTENT]
-    model = Distance(content, b"".join(segments(toxic, other)) + content)  # marks first: what both hold lies at the same offsets
-    found = [(model.differences(t.decode(errors="ignore")), y) for t, y in tune]
-    share = [np.bincount(np.clip(np.concatenate([d for d, y in found if y == k]), LOWEST, HIGHEST) - LOWEST, minlength=HIGHEST - LOWEST + 1) + 0.5 for k in (1, 0)]
-    model.odds = np.log(share[0] / share[0].sum()) - np.log(share[1] / share[1].sum())
-    model.beta = logistic(np.array([model.features(d) for d, _ in found]), np.array([y for _, y in found], float))
-    model.calibrate = Isotonic(np.array([model.raw(d) for d, _ in found]), np.array([y for _, y in found], float))
+    plain, marked, tail = dictionaries(toxic, other)
+    model = Distance(plain, marked, tail)
+    found = [model.codes(t) for t, _ in tune]
+    many = [np.bincount(np.concatenate([c for c, k in zip(found, y, strict=True) if k == kind]), minlength=len(model.odds)) for kind in (1, 0)]
+    share = many[0].sum() / (many[0].sum() + many[1].sum())
+    seen = many[0] + many[1] + PRIOR
+    model.odds = np.log((many[0] + PRIOR * share) / (seen * share)) - np.log((many[1] + PRIOR * (1 - share)) / (seen * (1 - share)))
+    model.beta = logistic(np.array([model.features(c) for c in found]), y)
+    model.calibrate = Isotonic(np.array([model.raw(c) for c in found]), y)
     return model
 
 
-def fit(documents: DataFrame, labels: DataFrame, parts: int = 3, held: int = 1, sample: int = SAMPLE) -> Distance | None:
-    """Learn from at most `sample` labelled documents, of each its first SAMPLE_BYTES characters (the fit alone is so bounded)."""
-    rows = training_rows(documents, labels, "toxic", parts, held, sample).select("doc_id", F.substring("text", 1, SAMPLE_BYTES).alias("t"), "y").collect()
-    return train([(r.t, r.y) for r in sorted(rows, key=lambda r: (zlib.crc32(f"{r.doc_id}/".encode()), r.t))])
+def fit(documents: DataFrame, labels: DataFrame, parts: int = 3, held: int = 1, sample: int = SAMPLE, sample_bytes: int = SAMPLE_BYTES) -> Distance | None:
+    """Learn from whole texts of at most `sample` labelled documents and about `sample_bytes`; repeated documents count once."""
+    order = F.xxhash64("doc_id")
+    rows = cut(training_rows(documents, labels, "toxic", parts, held, sample).dropDuplicates(["doc_id"]).withColumn("h", order))
+    total, last = 0, None
+    for r in rows.select("h", F.octet_length("text").alias("n")).orderBy("h", "doc_id").collect():
+        total += r.n
+        if total > sample_bytes and last is not None:
+            break
+        last = r.h
+    kept = [] if last is None else rows.where(F.col("h") <= last).collect()
+    return train([(r.text, r.y) for r in sorted(kept, key=lambda r: (zlib.crc32(f"{r.doc_id}/".encode()), r.text))])
 
 
 def toxicity_scores(documents: DataFrame, labels: DataFrame, parts: int = 3, held: int = 1, limit: float = 0.7, model: Distance | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, held_out, score, predicted) of every row, from all windows of its whole text; one narrow map after the fit.
 
-    Null and empty texts have one empty window and the lowest score; a null id is not held out; null labels and those of
+    Null and empty texts have one empty window and a low score; a null id is not held out; null labels and those of
     unknown documents are not used; repeated rows are kept; without labels of both kinds every score is 0.5.
     """
-    model = model or fit(documents, labels, parts, held) or Distance(b"", b"")
+    model = model or fit(documents, labels, parts, held) or Distance(b"", b"", b"")
     sent = documents.sparkSession.sparkContext.broadcast(model)
     out = map_texts(documents, id_col, text_col, lambda: lambda texts: [[sent.value.score(t) for t in texts]], [T.StructField("score", T.DoubleType())])
     return out.select(id_col, F.coalesce(fold(F.col(id_col), parts) == held, F.lit(False)).alias("held_out"), "score", F.when(F.col("score") >= limit, 1).otherwise(0).alias("predicted"))

@@ -248,6 +248,27 @@ def test_lm_score_query_counts_every_ngram(spark, docs, small):
     assert np.allclose([x[4] for x in got], [x[4] for x in sorted(want)], atol=1e-6)
 
 
+def test_toxicity_compares_lengths_of_two_trained_dictionaries():
+    import zstandard
+
+    rng = np.random.default_rng(2)
+    word = lambda: "".join(rng.choice(["an", "re", "ti", "on", "the", "mo"]) for _ in range(3))
+    plain = [" ".join(word() for _ in range(200)) for _ in range(300)]
+    rows = [(t, 0) for t in plain[:200]] + [(t + " vile rotten vile", 1) for t in plain[200:]]
+    rng.shuffle(rows)
+    rows = [(str(t), int(y)) for t, y in rows]
+    model = toxicity.train(rows)
+    learn = rows[::2]
+    ordinary, toxic, tail = toxicity.dictionaries([t for t, y in learn if y], [t for t, y in learn if not y])
+    assert model.histories == (ordinary + tail, toxic + ordinary + tail) and b"rotten" in toxic and b"rotten" not in ordinary
+    how = zstandard.ZstdCompressionParameters.from_level(12, min_match=4, write_checksum=0, write_content_size=0, write_dict_id=0)
+    for w in (b" vile ", b" rotten ", b" antire "):
+        sizes = [len(zstandard.ZstdCompressor(dict_data=zstandard.ZstdCompressionDict(h, dict_type=zstandard.DICT_TYPE_RAWCONTENT), compression_params=how).compress(w + tail)) for h in model.histories]
+        assert model.difference(w) == sizes[0] - sizes[1]
+    assert model.difference(b" rotten ") > max(0, model.difference(b" antire "))
+    assert model.score("vile rotten vile " + plain[0]) > 0.7 > model.score(plain[1])
+
+
 def test_classifiers_held_out(spark):
     docs, labels = (spark.read.parquet(f"/root/testdata/sf0.1/{t}.parquet") for t in ("documents", "labels"))
     for got, label, floor in ((quality_classifier.quality_scores(docs, labels), "quality", 0.97), (toxicity.toxicity_scores(docs, labels), "toxic", 0.95)):
@@ -297,12 +318,38 @@ def test_decontamination(spark, docs, awkward, small, monkeypatch):
         clean = decontamination.keep_clean(df, bench)
         assert clean.columns == df.columns and clean.count() == sum(not x[-1] for x in want)
     monkeypatch.setattr(decontamination, "BLOCK_BYTES", 700)  # several blocks give the same
+    monkeypatch.setattr(decontamination, "SHARD_BYTES", 3000)  # as do many shards, and texts indexed in pieces
     assert sorted(map(tuple, decontamination.decontaminate(docs, bench).collect()), key=str) == plain_hits([(r.doc_id, r.text) for r in docs.collect()], items)
+    assert decontamination.decontaminate(none(spark), bench).count() == 0
     assert decontamination.decontaminate(docs, bench.limit(0)).where("contaminated").count() == 0
     near = decontamination.proximity_matches(spark.createDataFrame([(1, "b x x a"), (2, "a " + "x " * 30 + "b")], "doc_id long, text string"), spark.createDataFrame([(5, "a b")], "item_id long, text string"), span=5)
     assert {(r.doc_id, r.item) for r in near.collect()} == {(1, "5")}
 
 
+def test_index_is_stored_and_answers_both_kinds_of_query(spark):
+    rows = spark.createDataFrame([(1, "b x x a b c"), (2, None), (3, "a b " * 3), (4, "")], "doc_id long, text string")
+    index = decontamination.Index(rows, "doc_id", "text")
+    assert index.docs.count() == 4
+    terms = {}
+    for r in index.rows.collect():
+        h = np.cumsum(decontamination.unpack(r.terms, np.uint64), dtype=np.uint64)
+        n = decontamination.unpack(r.counts, np.uint32)
+        p = np.cumsum(decontamination.unpack(r.positions, np.uint32), dtype=np.uint32)
+        assert {int(x) // (2**64 // decontamination.BUCKETS) for x in h} == {r.bucket}
+        for x, own in zip(h.tolist(), np.split(p, np.cumsum(n)[:-1]), strict=True):
+            terms.setdefault(x, []).extend(own.tolist())
+    assert sorted(len(x) for x in terms.values()) == [1, 2, 4, 5]  # c, x, a, b
+    items = spark.createDataFrame([(5, "a b")], "item_id long, text string")
+    first, second = (sorted((r.shard, r.no, len(r.spans)) for r in decontamination.phrase_hits(index, items).collect()) for _ in range(2))
+    assert first == second and sum(k for _, _, k in first) >= 2  # the stored lists are used again
+    index.drop()
+
+
+def test_index_pieces():
+    for data in (b"ab cd " * 2_000_000, b"x" * 9_000_000, b"", b"one two"):
+        assert b"".join(decontamination.pieces(data)) == data
+
+
 def plain_components(df, width=3, radius=2):
     fps = {}
     for r in df.collect():
