@@ -11,6 +11,7 @@ from __future__ import annotations
 import html
 import random
 import re
+from collections import Counter
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -20,14 +21,16 @@ from pyspark.sql import types as T
 from nestjoin.llm.boosting import Boosted
 from nestjoin.llm.common import map_texts
 
-#: Fixed values of HTML: elements without end tag, elements whose content is no markup, elements inside a line of text.
+#: Fixed values of HTML: elements without end tag, elements whose content isn't read, elements inside a line of text.
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
-RAW = frozenset("script style textarea title noscript iframe template svg math".split())
-INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i img ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr br".split())
+RAW = frozenset("script style textarea title noscript iframe template svg annotation".split())
+INLINE = frozenset("a abbr acronym b bdi bdo big cite code data del dfn em font i img ins kbd label mark q s samp small span strike strong sub sup time tt u var wbr br math semantics mi mn mo ms mtext mspace mrow mfrac msqrt mroot mstyle msub msup msubsup munder mover munderover mtable mtr mtd".split())
 #: Starting one of the first ends an open one of the second.
 CLOSES = {"li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "td", "th"}, "td": {"td", "th"}, "th": {"td", "th"}, "option": {"option"}}
 SCOPE = frozenset("html body table td th caption button object article section div ul ol dl form main aside nav header footer blockquote".split())
-SKIP = frozenset("script style noscript iframe template svg math head title meta link textarea".split())
+SKIP = frozenset("script style noscript iframe template svg head title meta link textarea".split())
+#: Elements that may wrap others without a meaning of their own.
+WRAPPERS = frozenset("div section span center font".split())
 
 TAG_GROUPS = [{"p"}, {"h1", "h2", "h3", "h4", "h5", "h6"}, {"li", "dd", "dt"}, {"ul", "ol", "dl"}, {"div"}, {"section"}, {"article"}, {"main"}, {"nav", "menu"}, {"header"}, {"footer"}, {"aside"}, {"form", "fieldset", "button", "select", "input", "option", "textarea", "dialog"}, {"table", "tbody", "tr", "td", "th"}, {"blockquote", "pre", "figure", "figcaption"}, {"body", "html"}, SKIP, {"span", "a", "b", "i", "em", "strong", "small", "label"}, {"#text"}]
 WORDS = [
@@ -56,6 +59,28 @@ def attribute_groups(attrs: str) -> tuple[int, ...]:
     return got
 
 
+_END = {t: re.compile(rf"</{t}\s*>", re.I) for t in RAW}
+
+
+def after_raw(source: str, tag: str, at: int, closed: bool) -> int:
+    """Where reading goes on behind the start tag of a raw element that ends at `at`.
+
+    Its content is passed over. Without an end tag, only script and style run to the end of the page; text that other unclosed
+    or self-closed elements are followed by is the page's own.
+    """
+    if closed and tag not in ("script", "style"):
+        return at
+    stop = _END[tag].search(source, at)
+    if stop:
+        return stop.end()
+    if tag in ("script", "style"):
+        return len(source) if not closed else at
+    if tag in ("title", "textarea", "iframe"):
+        following = source.find("<", at)
+        return following if following >= 0 else len(source)
+    return at
+
+
 class Page:
     """Block nodes in document order (parents first) and pieces of text with their node; None marks a block's edge."""
 
@@ -64,6 +89,7 @@ class Page:
         self.pieces: list[tuple[int, str | None]] = []
         self.marks: dict[int, int] = {}
         stack: list[tuple[str, int]] = [("#root", 0)]
+        held = Counter()  # open elements by tag, so that an end tag without a start isn't looked for
         at, linked, end = 0, 0, len(source)
         pieces = self.pieces
 
@@ -80,6 +106,7 @@ class Page:
             nonlocal linked
             while len(stack) > to:
                 tag, node = stack.pop()
+                held[tag] -= 1
                 if tag == "a":
                     linked = max(0, linked - 1)
                 if tag not in INLINE:
@@ -97,6 +124,8 @@ class Page:
             if not tag:
                 continue
             if m[1]:
+                if not held[tag]:
+                    continue
                 for i in range(len(stack) - 1, 0, -1):
                     if stack[i][0] == tag:
                         close(i)
@@ -108,6 +137,9 @@ class Page:
                 if tag in ("br", "hr", "wbr", "img", "input"):
                     pieces.append((stack[-1][1], " " if tag != "hr" else None))
                 continue
+            if tag in RAW:
+                at = after_raw(source, tag, at, m[3].endswith("/"))
+                continue
             if tag not in INLINE:
                 ends = CLOSES.get(tag, frozenset())
                 for i in range(len(stack) - 1, 0, -1):
@@ -118,10 +150,6 @@ class Page:
                     if open_ in SCOPE or open_ in ("ul", "ol", "dl", "table"):
                         break
             words = attribute_groups(m[3])
-            if tag in RAW:
-                stop = re.compile(rf"</{tag}\s*>", re.I).search(source, at)
-                at = stop.end() if stop else end
-                continue
             node = stack[-1][1]
             if tag not in INLINE or words is not _NONE:
                 self.tag.append(tag), self.parent.append(node), self.words.append(words), self.links.append(0)
@@ -132,8 +160,7 @@ class Page:
                 linked += 1
             if not m[3].endswith("/") or tag not in INLINE:
                 stack.append((tag, node))
-            if len(stack) > 3000:
-                close(2000)
+                held[tag] += 1
         close(1)
         self._own_text()
 
@@ -147,6 +174,11 @@ class Page:
                     own[node] = len(self.tag) - 1
                 self.pieces[i] = (own[node], piece)
 
+    def plain(self) -> np.ndarray:
+        """Wrappers of a single node that name nothing in their attributes."""
+        children = np.bincount(np.array(self.parent[1:], int), minlength=len(self.tag)) if len(self.tag) > 1 else np.zeros(len(self.tag), int)
+        return np.array([children[v] == 1 and self.tag[v] in WRAPPERS and not any(self.words[v]) for v in range(len(self.tag))], bool)
+
     def features(self) -> np.ndarray:
         n = len(self.tag)
         length, dots, kinds, nodes, links = np.zeros(n), np.zeros(n), {}, np.ones(n), np.array(self.links, float)
@@ -162,9 +194,10 @@ class Page:
             k = _GROUP_OF.get(self.tag[v])
             if k is not None:
                 group[v, k] = True
+        plain = self.plain()
         for v in range(1, n):
             p = self.parent[v]
-            depth[v] = depth[p] + 1
+            depth[v] = depth[p] + (not plain[p])  # a chain of plain wrappers is as deep as what it wraps
             order[v] = siblings[p]
             siblings[p] += 1
             key = (p, self.tag[v])
@@ -189,7 +222,7 @@ class Page:
 
     def decode(self, odds: np.ndarray) -> np.ndarray:
         """Kept nodes: the best sum of log-odds with every kept node's parent kept; the root is kept."""
-        best = odds.astype(float).copy()
+        best = np.where(self.plain(), 0.0, odds)  # a plain wrapper is kept for what it holds
         order = range(len(best) - 1, 0, -1)
         late = [v for v in order if self.tag[v] == "#text"]
         for v in [*late, *(v for v in order if self.tag[v] != "#text")]:
@@ -286,9 +319,11 @@ def sample_page(rng: random.Random) -> tuple[str, str]:
     if rng.random() < 0.15:
         inner += boiler()
     where = rng.random()
-    body = f"<article>{inner}</article>" if where < 0.6 else f"<main>{inner}</main>" if where < 0.7 else named(rng.choice(["div", "section"]), ["content", "post", "entry-content", "story", "article-body", "main"], inner)
+    body = f"<article>{inner}</article>" if where < 0.5 else f"<main>{inner}</main>" if where < 0.6 else f"<div>{inner}</div>" if where < 0.75 else named(rng.choice(["div", "section"]), ["content", "post", "entry-content", "story", "article-body", "main"], inner)
     if rng.random() < 0.2:
         body = f"<{rng.choice(['main', 'div'])}>{body}"
+    for _ in range(rng.choice([0, 0, 0, 1, 2, 3, rng.randint(1, 40)])):
+        body = f"<div>{body}</div>"
     top = rng.choice(["", f"<header><h1>{sentence(2)}</h1>{links(4, 'span')}</header>", f"<header><p>{sentence(4)}</p></header>", named("div", ["header", "masthead", "topbar"], sentence(3))])
     foot = rng.choice(["", f"<footer>&copy; {word()} &middot; {sentence(6)}</footer>", f"<footer><p>{prose(2)}</p></footer>", named("div", ["footer", "copyright", "legal"], f"<p>{sentence(6)}</p>")])
     before, after = "".join(boiler() for _ in range(rng.randint(0, 4))), "".join(boiler() for _ in range(rng.randint(0, 3)))

@@ -202,6 +202,28 @@ def test_html_text(spark):
     assert {r.page_id: r.text for r in html_text.main_text(odd, model).collect()}[1] == ""
 
 
+def test_html_text_drops_no_more_than_it_should(spark):
+    model, paragraph = html_text.train(), "<p>An ordinary sentence of the article, with commas and a full stop. " + "Another one follows it, as long. " * 4
+    text = " ".join(paragraph[3:].split())
+    inner = {
+        "svg": ("<svg width='1'/>", None), "open svg": ("<svg>", None), "iframe": ("<iframe src='x'/>", None), "open noscript": ("<noscript>", None), "template": ("<template><p>no</p></template>", None),
+        "math": ("<p>before <math><mi>x</mi><mo>=</mo><mn>1</mn></math> after</p>", "before x=1 after"), "closed math": ("<p>before <math/> after</p>", "before after"), "svg in a sentence": ("<p>one <svg><text>no</text></svg> two</p>", "one two"),
+    }
+    rows = [(k, f"<html><body><article><h1>A title of it</h1>{paragraph}</p>{x}{paragraph}</p></article></body></html>") for k, (x, _) in inner.items()]
+    depths = {f"deep {n}": n for n in (2, 60, 120, 500, 4000)}
+    rows += [(k, f"<html><body><article><h1>A title of it</h1>{'<div>' * n}{paragraph}</p>{'</div>' * n}{paragraph}</p></article></body></html>") for k, n in depths.items()]
+    rows += [("plain", f"<html><body><div><div><h1>A title of it</h1>{paragraph}</p>{paragraph}</p></div></div></body></html>")]
+    rows += rows[:1]  # a repeated row, an extra column whose name clashes, and a very long page
+    rows += [("long", f"<html><body><article>{(paragraph + '</p>') * 3000}</article></body></html>")]
+    df = spark.createDataFrame([(k, "u", h, "clash", 1) for k, h in rows], "page_id string, url string, html string, text string, n_chars int")
+    got = html_text.main_text(df, model).collect()
+    assert len(got) == len(rows)
+    for r in got:
+        want = ["A title of it", text, *([inner[r.page_id][1]] if inner.get(r.page_id, ("", None))[1] else []), text] if r.page_id != "long" else [text] * 3000
+        assert r.text.split("\n\n") == want, r.page_id
+    assert html_text.main_text(df.limit(0), model).count() == 0
+
+
 def test_html_decisions_never_contradict():
     import random
 
