@@ -21,6 +21,11 @@ COMMON_WORDS = {
     "fr": ["de", "la", "le", "et", "les", "des", "un", "une", "que", "en", "du", "est"],
     "es": ["de", "la", "que", "el", "en", "y", "los", "se", "del", "las", "un", "por"],
 }
+#: Shares that are usual in prose, of the classes below and of the common words by their rank.
+USUAL_CLASSES = [0.02, 0.005, 0.16, 0.025, 0.002, 0.788]
+USUAL_WORDS = [0.055, 0.029, 0.023, 0.016, 0.014, 0.012, 0.01, 0.009, 0.0075, 0.007, 0.006, 0.0055, 0.806]
+#: Documents that a language's own reference needs; with fewer its documents are compared with the usual shares.
+LEAST_ROWS = 20
 #: The classes of characters, as patterns; what is in none of them is the last class.
 CLASSES = [r"\p{Lu}", r"[0-9]", SPACES, r"[.,;:'\"()\-]", r"[!?#*$%&|<>@~^_=+/\\{}\[\]]"]
 SYMBOLS = r"[#*$%&|<>]"
@@ -105,19 +110,27 @@ def shares(counted: DataFrame) -> DataFrame:
 
 
 def against(rows: DataFrame, reference: DataFrame) -> DataFrame:
-    """Adds class_distance and word_distance from the reference of the row's language (0 where there is none)."""
+    """Adds class_distance and word_distance from the reference of the row's language (0 where it says nothing)."""
     distance = lambda p, q: F.coalesce(js_distance(F.col(p), F.col(q)), F.lit(0.0))
     joined = rows.join(F.broadcast(reference), F.col("lang_key") == F.col("ref_lang"), "left")
     return joined.withColumns({"class_distance": distance("p_class", "q_class"), "word_distance": distance("p_common", "q_common")}).drop("ref_lang", "q_class", "q_common")
 
 
-def references(rows: DataFrame, min_words: int = 50, trim: float = 0.25) -> DataFrame:
-    """(ref_lang, q_class, q_common): mean shares by language, at most five rows; refitted on what lies within `trim` of a first mean."""
+def references(rows: DataFrame, min_words: int = 50, trim: float = 0.25, least_rows: int = LEAST_ROWS) -> DataFrame:
+    """(ref_lang, q_class, q_common): mean shares by language, five rows; refitted on what lies within `trim` of a first mean.
+
+    A group with fewer than `least_rows` such documents gets the usual shares of prose; the words of the mixed group `other` have
+    no usual shares, so there its character classes alone are compared.
+    """
     means = lambda c, k: F.array(*[F.avg(F.col(c)[i]) for i in range(k)])
-    mean = lambda x: x.groupBy(F.col("lang_key").alias("ref_lang")).agg(means("p_class", CLASS_BINS).alias("q_class"), means("p_common", WORD_BINS).alias("q_common"))
+    mean = lambda x: x.groupBy(F.col("lang_key").alias("ref_lang")).agg(means("p_class", CLASS_BINS).alias("q_class"), means("p_common", WORD_BINS).alias("q_common"), F.count("*").alias("fitted"))
     guarded = rows.where(F.col("n_words") >= min_words)
-    near = against(guarded, mean(guarded)).where((F.col("class_distance") <= trim) & (F.col("word_distance") <= trim))
-    return mean(near)
+    near = against(guarded, mean(guarded).drop("fitted")).where((F.col("class_distance") <= trim) & (F.col("word_distance") <= trim))
+    langs = rows.sparkSession.range(1).select(F.explode(F.array(*[F.lit(x) for x in [*COMMON_WORDS, "other"]])).alias("lang"))
+    own = mean(near).where(F.col("fitted") >= least_rows)
+    usual = lambda x: F.array(*[F.lit(v) for v in x])
+    words_ = F.coalesce("q_common", F.when(F.col("lang") != "other", usual(USUAL_WORDS)))
+    return langs.join(F.broadcast(own), F.col("lang") == F.col("ref_lang"), "left").select(F.col("lang").alias("ref_lang"), F.coalesce("q_class", usual(USUAL_CLASSES)).alias("q_class"), words_.alias("q_common"))
 
 
 def judged(rows: DataFrame, reference: DataFrame, max_class: float = 0.16, max_common: float = 0.15, noise: float = 1.0, min_words: int = 50, max_repeat: int = 50) -> DataFrame:
@@ -131,7 +144,8 @@ def quality_verdicts(df: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     """(id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, class_distance, word_distance, kept).
 
     One pass over the texts (the narrow counts are checkpointed), aggregations to a row a language, joined back as at most
-    five rows. Documents below the length guard are rejected and are in no reference. Null ids and repeated rows are
+    five rows. Documents below the length guard are rejected and are in no reference; a language with few documents is compared
+    with the usual shares of prose. Null ids and repeated rows are
     judged row by row; an empty table gives an empty result.
     """
     rows = shares(cut(features(df, id_col, text_col, lang_col)))
