@@ -108,6 +108,20 @@ def mix(df: DataFrame, weights: Sequence[float] = (5, 2, 1), cap: float = 3, id_
     return whole.select(F.col("id").alias(id_col), *[F.col(k).alias(c) for k, c in zip(carried, keep, strict=True)], "size", "source_size", F.col("target").cast("double").alias("target"), taken.cast("long").alias("taken"))
 
 
+def keep_taken(df: DataFrame, id_col: str = "doc_id", source_col: str = "source", text_col: str = "text", **options) -> DataFrame:
+    """The rows, all columns, that the mix takes words of, with size, source_size, target and taken (these replace columns of the same names).
+
+    Rows that are equal in id, source and text share what the mix takes of them evenly, rounded up; none is doubled.
+    """
+    tag = lambda c: F.coalesce(F.concat(F.lit("v"), F.col(c).cast("string")), F.lit("n"))
+    key = F.xxhash64(F.coalesce(F.col(text_col).cast("string"), F.lit("")), tag(id_col), tag(source_col))
+    made = ["size", "source_size", "target", "taken"]
+    rows = df.drop(*made).withColumns({"_tag": tag(id_col), "_key": key})
+    mixed = mix(rows.select(id_col, source_col, text_col, "_tag", "_key"), id_col=id_col, source_col=source_col, text_col=text_col, keep=["_tag", "_key"], **options)
+    once = mixed.groupBy("_tag", "_key").agg(*[F.first(c).alias(c) for c in made[:3]], F.ceil(F.avg("taken")).alias("taken")).where("taken > 0")
+    return rows.join(once, ["_tag", "_key"]).select(*[c for c in df.columns if c not in made], *made)
+
+
 def going_round(words: str) -> Column:
     """Words of a document (`from`, `size`) among the first `words` of its source, read round and round (`n` words a round)."""
     return F.expr(f"({words} div n) * size + greatest(0, least(size, {words} % n - `from`))")

@@ -276,9 +276,9 @@ def components(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
         large = both.where("v > u").join(least, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(low.select("u", F.col("m").alias("v"))).where("u <> v").distinct()
-        edges = cut(small)
+        last, edges = edges, cut(small)
         now = seal(edges)
-        if now == before:
+        if now == before and edges.join(last, ["u", "v"], "left_anti").isEmpty():  # equal counts and no new edge: nothing changed
             break
         before = now
     else:

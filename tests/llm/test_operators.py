@@ -93,6 +93,45 @@ def test_quality_rules(spark, docs, awkward):
     assert {r.doc_id for r in kept.collect()} == {r.doc_id for r in quality_rules.quality_verdicts(docs).where("kept").collect()}
 
 
+def plain_verdicts(rows):
+    """The rules once more, in plain Python: (doc_id, kept)."""
+    names, out, groups = {**quality_rules.COMMON_WORDS, "other": [w for own in quality_rules.COMMON_WORDS.values() for w in own[:3]]}, [], collections.defaultdict(list)
+    classes = [str.isupper, lambda c: c in "0123456789", lambda c: c in " \t\n\x0b\x0c\r", lambda c: c in ".,;:'\"()-", lambda c: c in "!?#*$%&|<>@~^_=+/\\{}[]"]
+
+    def rest(counts, total):
+        return [c / max(total, 1) for c in counts] + [(total - sum(counts)) / max(total, 1)]
+
+    def distance(p, q):
+        if q is None:
+            return 0.0
+        part = lambda a, b: a * math.log2(2 * a / (a + b)) if a > 0 else 0.0
+        return math.sqrt(max(0.0, sum(part(a, b) + part(b, a) for a, b in zip(p, q, strict=True))) / 2)
+
+    for r in rows:
+        t, w = r.text or "", ascii_words(r.text)
+        low, lang = collections.Counter(x.lower() for x in w), r.lang if r.lang in quality_rules.COMMON_WORDS else "other"
+        p, c = rest([sum(map(f, t)) for f in classes], len(t)), rest([low[k] for k in names[lang]], len(w))
+        out.append((r.doc_id, lang, len(w), base_numbers(r.text)[-1], p, c))
+        if len(w) >= 50:
+            groups[lang].append((p, c))
+    mean = lambda x: tuple([sum(v[i][k] for v in x) / len(x) for k in range(len(x[0][i]))] for i in (0, 1))
+    ref = {}
+    for lang in names:
+        own = groups[lang]
+        near = [v for v in own if distance(v[0], mean(own)[0]) <= 0.25 and distance(v[1], mean(own)[1]) <= 0.25]
+        ref[lang] = mean(near) if len(near) >= 20 else (quality_rules.USUAL_CLASSES, None if lang == "other" else quality_rules.USUAL_WORDS)
+    return sorted((i, not failed and distance(p, ref[g][0]) <= 0.16 and distance(c, ref[g][1]) <= 0.15 + 1 / math.sqrt(max(n, 1))) for i, g, n, failed, p, c in out)
+
+
+def test_quality_verdicts_by_plain_python(spark, docs):
+    good = "El río nace en la sierra y baja despacio por el valle que los pastores llaman viejo. En las tardes de verano se oye el agua entre las piedras, y la gente del pueblo sale a pasear por un camino que lleva al molino. Dicen que la casa del molinero se cerró hace muchos años, pero en invierno todavía se ve luz en una ventana. Los niños no quieren pasar de noche cerca del puente, y los mayores prefieren no hablar de ello."
+    few = [(9001, " ".join(str(i) for i in range(80)), "es"), (9002, good, "es"), (9003, " ".join(f"#{i}&" for i in range(80)), "es")]
+    few = spark.createDataFrame(few, "doc_id long, text string, lang string")
+    for df in (docs, few):
+        assert sorted((r.doc_id, r.kept) for r in quality_rules.quality_verdicts(df).collect()) == plain_verdicts(df.collect())
+    assert [k for _, k in plain_verdicts(few.collect())] == [False, True, False]  # a language of few documents has a verdict too
+
+
 def test_js_distance(spark):
     row = spark.range(1).select(quality_rules.js_distance(F.array(F.lit(1.0), F.lit(0.0)), F.array(F.lit(0.0), F.lit(1.0))).alias("far"), quality_rules.js_distance(F.array(F.lit(0.5), F.lit(0.5)), F.array(F.lit(0.5), F.lit(0.5))).alias("same")).first()
     assert (row.far, row.same) == (1.0, 0.0)
@@ -145,6 +184,15 @@ def test_mixing_reaches_small_targets(spark):
     assert [taken[s] for s in "bcde"] == [21, 69, 2700, 3]
 
 
+def test_keep_taken_keeps_each_row_once(spark):
+    rows = [(1, "a b c", "s", 0)] * 3 + [(2, "d e f g", "s", 1)] * 2 + [(None, "h i", None, 2), (4, None, "s", 3), (5, "j k l", "t", 4)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, size int")
+    got = mixing.keep_taken(df)
+    assert got.columns == ["doc_id", "text", "source", "size", "source_size", "target", "taken"]
+    found = collections.Counter(r.doc_id for r in got.collect())
+    assert found == {1: 3, 2: 2, None: 1, 5: 1} and mixing.keep_taken(df.limit(0)).count() == 0
+
+
 def test_schedule_is_low_discrepancy(spark):
     shares = spark.createDataFrame([(1, 0.0, 0.7), (2, 0.7, 0.9), (3, 0.9, 1.0)], "place int, low double, high double")
     rows = mixing.schedule(shares, F.lit(1000), 1000).collect()
@@ -475,6 +523,29 @@ def test_keep_one_decides_by_exact_similarity(spark, monkeypatch):
     assert {r.doc_id for r in simhash.keep_one(df).collect()} == want
 
 
+def test_quality_classifier_solves_its_normal_equations(spark, docs, small):
+    labels = spark.read.parquet(f"{small}/labels.parquet")
+    model = quality_classifier.fit(docs, labels, features=40)
+    known = collections.defaultdict(int)
+    for r in labels.where("crc32(cast(doc_id as string)) % 5 <> 0").collect():
+        known[r.doc_id] = max(known[r.doc_id], r.quality)
+    rows = [(quality_classifier.statistics(r.text or ""), known[r.doc_id]) for r in docs.collect() if r.doc_id in known]
+    z, y = model.lift(np.array([x for x, _ in rows])), np.array([k for _, k in rows], float)
+    a, b = quality_classifier.normal_equations(spark.createDataFrame([(list(map(float, x)), k) for x, k in rows], "x array<double>, y int").repartition(3), model)
+    assert np.allclose(a, z.T @ z) and np.allclose(b, z.T @ y)
+    assert np.isclose(model.score(np.array([quality_classifier.statistics("")]))[0], model.calibrate(model.lift(np.array([quality_classifier.statistics("")])) @ model.beta)[0])
+
+
+def test_pipeline_stages_on_awkward_rows(spark, awkward, small):
+    import corpus_pipeline
+
+    for _, stage in corpus_pipeline.STAGES:
+        for df in (awkward, awkward.limit(0)):
+            got = stage(spark, df, small)
+            assert set(df.columns) <= set(got.columns)
+            assert got.count() <= df.count()
+
+
 def test_pipeline(spark, small):
     import corpus_pipeline
 
