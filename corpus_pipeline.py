@@ -5,10 +5,9 @@ from __future__ import annotations
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from nestjoin.llm import decontamination, mixing, quality_classifier, quality_rules, simhash
-from nestjoin.llm.common import shared_folder, table
+from nestjoin.llm.common import remove_folder, shared_folder, table
 
 
 def classify(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -33,10 +32,7 @@ def decontaminate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the mix takes, with the words it takes of each (`taken`), their size and their source's target."""
-    key = F.xxhash64(F.coalesce(F.col("text"), F.lit(""))).alias("_text_key")
-    mixed = mixing.mix(docs.select("doc_id", "source", "text", key), keep=["_text_key"]).where("taken > 0").select(F.col("doc_id").alias("_mixed_id"), F.col("_text_key").alias("_mixed_key"), "size", "source_size", "target", "taken")
-    keyed = docs.drop("size", "source_size", "target", "taken").select("*", key)  # the mix's columns replace any of these names
-    return keyed.join(mixed, F.col("doc_id").eqNullSafe(F.col("_mixed_id")) & (F.col("_text_key") == F.col("_mixed_key"))).drop("_mixed_id", "_mixed_key", "_text_key")
+    return mixing.keep_taken(docs)
 
 
 STAGES = [
@@ -51,9 +47,11 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages one after the other; what a stage keeps is written to the shared folder and read again."""
+    """All stages one after the other; what a stage keeps is written to the shared folder and read again, then the stage before it goes."""
     docs, base = table(spark, sf_dir, "documents"), f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
     for k, (name, stage) in enumerate(STAGES):
         stage(spark, docs, sf_dir).write.parquet(f"{base}/{k}-{name}")
         docs = spark.read.parquet(f"{base}/{k}-{name}")
+        if k:
+            remove_folder(spark, f"{base}/{k - 1}-{STAGES[k - 1][0]}")
     return docs
