@@ -165,7 +165,7 @@ def _indexed(schema: T.StructType):
                         sizes.append(base - firsts[-1])
                 none = lambda t: pa.nulls(j - i, t)  # noqa: B023, E731
                 yield pa.RecordBatch.from_arrays([
-                    pa.array([name] * (j - i)), pa.array([-1 - n % BUCKETS] * (j - i), pa.int32()), pa.array(range(j - i), pa.int32()), batch.column(0)[i:j].cast(out.field("id").type), pa.array(firsts, pa.int64()),
+                    pa.array([name] * (j - i)), pa.array([-1 - (TaskContext.get().partitionId() + n) % BUCKETS] * (j - i), pa.int32()), pa.array(range(j - i), pa.int32()), batch.column(0)[i:j].cast(out.field("id").type), pa.array(firsts, pa.int64()),
                     pa.array(sizes, pa.int64()), none(pa.binary()), none(pa.binary()), none(pa.binary()),
                 ], schema=out)
 
