@@ -27,8 +27,8 @@ def is_parent(a_level: Column, d_level: Column) -> Column:
 
 
 def thin(key: Column, factor: int = 2654435761) -> Column:
-    """0 to 99 by a multiplicative hash of an integer key, the same in other SQL engines."""
-    return F.floor(F.pmod(key * F.lit(factor).cast("long"), F.lit(4294967296)) / 65536).cast("long") % 100
+    """0 to 99 by a multiplicative hash of an integer key (modulo 2**31, so no product overflows), the same in other SQL engines."""
+    return F.floor(F.pmod(F.pmod(key, F.lit(2147483648)) * F.lit(factor).cast("long"), F.lit(4294967296)) / 65536).cast("long") % 100
 
 
 FIRST, SECOND = 2654435761, 2246822519

@@ -91,3 +91,18 @@ def link_census(placed: DataFrame) -> DataFrame:
     has = F.col("right_sibling_start").isNotNull()
     count = lambda c: F.sum((has & c).cast("long"))
     return placed.groupBy("tag").agg(count(F.lit(True)).alias("links"), count(F.col("sibling_page") != F.col("page")).alias("cross_page"), count(F.col("subtree_size") > 100).alias("large_subtree"))
+
+
+def audit_links(links: DataFrame) -> DataFrame:
+    """(rule, violations): a first child that isn't inside its parent, a right sibling that begins inside or isn't the next of its parent, subtrees that don't add up."""
+    first = links.where("first_child_start is not null and not (start < first_child_start and first_child_start < end)")
+    own = links.select(*GROUP, F.col("start").alias("right_sibling_start"), F.col("parent_start").alias("their_parent"))
+    sibling = links.where("right_sibling_start is not null").join(own, [*GROUP, "right_sibling_start"], "left")
+    sibling = sibling.where((F.col("right_sibling_start") < F.col("end")) | ~F.col("parent_start").eqNullSafe(F.col("their_parent")))
+    inside = links.where("parent_start is not null").groupBy(*GROUP, F.col("parent_start").alias("start")).agg(F.sum("subtree_size").alias("inside"))
+    subtree = links.join(inside, [*GROUP, "start"], "left").where(F.col("subtree_size") != F.coalesce("inside", F.lit(0)) + 1)
+    out = None
+    for rule, rows in (("child", first), ("sibling", sibling), ("subtree", subtree)):
+        one = rows.agg(F.count("*").alias("violations")).select(F.lit(rule).alias("rule"), "violations")
+        out = one if out is None else out.unionByName(one)
+    return out

@@ -32,7 +32,9 @@ def axis_filter(pairs: DataFrame, axis: str) -> DataFrame:
 
 
 def brute(a: DataFrame, d: DataFrame, axis: str = "descendant") -> DataFrame:
-    """Theta join within documents: the truth that the others are tested against."""
+    """Theta join within documents: the truth that the others are tested against; an error for lists beyond BRUTE_ROWS."""
+    if a.count() + d.count() > BRUTE_ROWS:
+        raise ValueError(f"a nested loop over more than {BRUTE_ROWS} rows; use another strategy")
     pairs = side(a, "a").join(side(d, "d"), "doc_id").where(contains(F.col("a_start"), F.col("a_end"), F.col("d_start")))
     return axis_filter(pairs, axis).select(*PAIR)
 
@@ -174,8 +176,8 @@ def partner_counts(a: DataFrame, d: DataFrame, of: str = "a", width: int = BIN)
         marks = mark(a, "start", 1, 0).unionByName(mark(a, "end", -1, 0)).unionByName(mark(d, "start", 0, 1))
     marks = marks.withColumn("chunk", F.floor(F.col("at") / width))
     carried = marks.groupBy("doc_id", "chunk").agg(F.sum("step").alias("own")).withColumn("carry", F.sum("own").over(W.partitionBy("doc_id").orderBy("chunk")) - F.col("own")).drop("own")
-    # of two marks at one number (a self join) the asking one comes first, so no element counts itself
-    line = W.partitionBy("doc_id", "chunk").orderBy("at", F.abs("step")).rowsBetween(W.unboundedPreceding, 0)
+    # of two marks at one number (a list joined with itself) an ancestor asks after its own start and a descendant before it: none counts itself
+    line = W.partitionBy("doc_id", "chunk").orderBy("at", F.abs("step").desc() if of == "a" else F.abs("step")).rowsBetween(W.unboundedPreceding, 0)
     run = marks.withColumn("run", F.sum("step").over(line)).where("ask <> 0").join(carried, ["doc_id", "chunk"])
     return run.groupBy("doc_id", F.col("of").alias("start")).agg(F.sum(F.col("ask") * (F.col("run") + F.col("carry"))).cast("long").alias("n"))
 
@@ -224,8 +226,18 @@ STRATEGIES = {
 def structural_join(a: DataFrame, d: DataFrame, axis: str = "descendant", how: str = "pairs", strategy: str = "auto", order: str | None = None) -> DataFrame:
     """pairs, semi_a, semi_d, anti_a, anti_d, left, count_a, count_d, exists, nearest or outermost; `order` sorts pairs.
 
-    auto takes the exact reduction and then bins: a near tie where all joins, far less to shuffle where little does.
+    auto takes the exact reduction and then bins: a near tie where all joins, far less to shuffle where little does; forms that
+    need no pair (semi, anti, count, exists) come from running counts alone.
     """
+    if strategy == "auto" and axis == "descendant" and how in ("semi_a", "anti_a", "semi_d", "anti_d", "count_a", "count_d", "exists"):
+        of = "d" if how.endswith("_d") else "a"
+        own, counted = side(a if of == "a" else d, of), partner_counts(a, d, of).withColumnRenamed("start", f"{of}_start")
+        if how.startswith("count"):
+            return counted
+        if how == "exists":
+            return counted.select("doc_id", "a_start", (F.col("n") > 0).alias("has"))
+        wanted = counted.where("n > 0" if how.startswith("semi") else "n = 0").drop("n")
+        return own.join(wanted, ["doc_id", f"{of}_start"], "left_semi")
     pairs = STRATEGIES["reduced" if strategy == "auto" else strategy](a, d, axis)
     if how == "pairs":
         by = {"descendant": ["doc_id", "d_start", "a_start"], "ancestor": ["doc_id", "a_start", "d_start"]}

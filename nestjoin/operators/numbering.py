@@ -25,6 +25,30 @@ def with_gaps(elements: DataFrame, gap: int) -> DataFrame:
     return elements.withColumns({"start": F.col("start") * gap, "end": F.col("end") * gap})
 
 
+def renumber(elements: DataFrame) -> DataFrame:
+    """Numbers without gaps in the same order, for a document whose gaps are full."""
+    marks = elements.select("doc_id", F.col("start").alias("old")).unionByName(elements.select("doc_id", F.col("end").alias("old")))
+    fresh = marks.distinct().withColumn("new", F.row_number().over(W.partitionBy("doc_id").orderBy("old")).cast("long"))
+    named = lambda c: fresh.withColumnsRenamed({"old": c, "new": f"new_{c}"})
+    moved = elements.join(named("start"), ["doc_id", "start"]).join(named("end"), ["doc_id", "end"])
+    return moved.withColumns({"start": F.col("new_start"), "end": F.col("new_end")}).select(*elements.columns)
+
+
+def number_balanced(tokens: DataFrame) -> DataFrame:
+    """(doc_id, tag, start, end, level) of tokens (doc_id, at, token) such as <li and </li, by windows alone.
+
+    A running sum of opens and closes gives the level; on each level the next token closes what the last one opened. Tokens that
+    don't pair so (a page cut off) give no element.
+    """
+    opens = ~F.col("token").startswith("</")
+    line = W.partitionBy("doc_id").orderBy("at").rowsBetween(W.unboundedPreceding, 0)
+    run = F.sum(F.when(opens, 1).otherwise(-1)).over(line)
+    level = tokens.select("doc_id", F.col("at").cast("long").alias("start"), opens.alias("opens"), F.regexp_replace(F.lower("token"), "[</]", "").alias("tag"), F.when(opens, run).otherwise(run + 1).cast("int").alias("level"))
+    after = W.partitionBy("doc_id", "level").orderBy("start")
+    paired = level.withColumns({"end": F.lead("start").over(after), "closes": ~F.lead("opens").over(after), "other": F.lead("tag").over(after)})
+    return paired.where("opens and closes and other = tag").select("doc_id", "tag", "start", "end", "level")
+
+
 def audit(elements: DataFrame) -> DataFrame:
     """One row (rule, violations): empty intervals, repeated starts, crossing intervals, levels that aren't the open count."""
     order = W.partitionBy("doc_id").orderBy("start", F.desc("end"))

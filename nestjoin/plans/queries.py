@@ -32,7 +32,19 @@ def query(name: str, sql: str | None = None):
 
 
 def folder(spark: SparkSession) -> str:
-    return spark.sparkContext.getCheckpointDir() or spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="nestjoin-")
+    """The folder that all machines share; a session on one machine that names none gets a temporary one."""
+    context = spark.sparkContext
+    named = context.getCheckpointDir() or context.getConf().get("spark.checkpoint.dir")
+    if not named and not context.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that all machines share")
+    if context.getCheckpointDir() is None:
+        context.setCheckpointDir(named or tempfile.mkdtemp(prefix="nestjoin-"))
+    return context.getCheckpointDir()
+
+
+def cut(df: DataFrame) -> DataFrame:
+    folder(df.sparkSession)
+    return df.checkpoint()
 
 
 # --- the same forests in SQL -----------------------------------------------------------------------------------------
@@ -63,8 +75,8 @@ emp AS (SELECT * FROM el WHERE tag = 'employee'),
 nam AS (SELECT * FROM el WHERE tag = 'name')
 """
 PAIRS = "SELECT a.doc_id, a.s AS a_start, d.s AS d_start FROM {a} a JOIN {d} d ON d.doc_id = a.doc_id AND a.s < d.s AND d.s < a.e"
-H1 = "(({k}) * 2654435761 % 4294967296) // 65536 % 100"
-H2 = "(({k}) * 2246822519 % 4294967296) // 65536 % 100"
+H1 = "(({k}) % 2147483648 * 2654435761 % 4294967296) // 65536 % 100"
+H2 = "(({k}) % 2147483648 * 2246822519 % 4294967296) // 65536 % 100"
 ORDERLINE = """
 WITH cnt AS (SELECT l_orderkey, count(*) AS n FROM lineitem GROUP BY 1),
 o AS (SELECT o_orderkey, coalesce(n, 0) AS n FROM orders LEFT JOIN cnt ON o_orderkey = l_orderkey),
@@ -130,21 +142,21 @@ for _s in joins.STRATEGIES:
     SQL[f"ad_{_s}_org"] = ORG + PAIRS.format(a="emp", d="nam")
 
 
-def w1(spark, sf_dir, p: int = 55, run: int = 1) -> tuple[DataFrame, DataFrame]:
+def w1(spark, sf_dir, p: int = 55, run: int = 1, el: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """Orders of nine keys in ten; lines thinned to a share of the keys."""
-    el = forests.orderline(spark, sf_dir)
+    el = el if el is not None else forests.orderline(spark, sf_dir)
     key = F.floor(F.col("node_id") / run).cast("long")
     return el.where(F.col("tag") == "order").where(thin(key) >= 10), el.where(F.col("tag") == "lineitem").where(thin(key, SECOND) < p)
 
 
-def w2(spark, sf_dir, q: int, run: int = 1) -> tuple[DataFrame, DataFrame]:
-    el = forests.orderline(spark, sf_dir)
+def w2(spark, sf_dir, q: int, run: int = 1, el: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    el = el if el is not None else forests.orderline(spark, sf_dir)
     key = F.floor(F.col("node_id") / run).cast("long")
     return el.where("tag = 'order'").where(thin(key) < q), el.where("tag = 'lineitem'").where((thin(key) >= q) | (thin(key, SECOND) < 86))
 
 
-def w3(spark, sf_dir, x: int, run: int = 1) -> tuple[DataFrame, DataFrame]:
-    el = forests.orderline(spark, sf_dir)
+def w3(spark, sf_dir, x: int, run: int = 1, el: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
+    el = el if el is not None else forests.orderline(spark, sf_dir)
     key = F.floor(F.col("node_id") / run).cast("long")
     h1, h2 = thin(key), thin(key, SECOND)
     return el.where("tag = 'order'").where(h1 < 50), el.where("tag = 'lineitem'").where(((h1 < 50) & (h2 == 7)) | ((h1 >= 50) & (h2 < x)))
@@ -171,12 +183,12 @@ SQL["pc_self_employee"] = SQL["self_employee"] + " AND d.lv = a.lv + 1"
 
 
 def few(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
-    """Employees, and the names of few of them, so that every form has partners and rows without."""
-    a, d = emp_name(spark, sf_dir)
-    return a, d.where(thin(F.col("node_id"), SECOND) < 8)
+    """All employees, and all emails and departments: employees without an email below and departments, which none holds, stay alone."""
+    el = forests.org(spark, sf_dir)
+    return el.where("tag = 'employee'"), el.where("tag in ('email', 'department')")
 
 
-FEW = ORG + f", few AS (SELECT * FROM nam WHERE {H2.format(k='node_id')} < 8), pr AS ({PAIRS.format(a='emp', d='few')}) "
+FEW = ORG + f", few AS (SELECT * FROM el WHERE tag IN ('email', 'department')), pr AS ({PAIRS.format(a='emp', d='few')}) "
 _SELECTS = {
     "semi_a": "SELECT doc_id, s AS a_start FROM emp a WHERE EXISTS (SELECT 1 FROM pr WHERE pr.doc_id = a.doc_id AND a_start = a.s)",
     "anti_a": "SELECT doc_id, s AS a_start FROM emp a WHERE NOT EXISTS (SELECT 1 FROM pr WHERE pr.doc_id = a.doc_id AND a_start = a.s)",
@@ -212,9 +224,9 @@ def forest_links_org(spark, sf_dir):
     return org_links(spark, sf_dir).select("doc_id", "start", "depth", "parent_start", "first_child_start", "right_sibling_start", "next_after", "subtree_size")
 
 
-@query("forest_stats_org", LINKS + "SELECT doc_id, count(*) AS elements, max(depth) AS max_depth, CAST(sum(CASE WHEN p IS NULL THEN 1 ELSE 0 END) AS BIGINT) AS trees, CAST(sum(CASE WHEN p IS NULL AND z > 1 THEN 1 ELSE 0 END) AS BIGINT) AS useful_trees FROM lk GROUP BY 1")
+@query("forest_stats_org", LINKS + "SELECT doc_id, count(*) AS elements, max(depth) AS max_depth, (SELECT max(n) FROM (SELECT count(*) AS n FROM lk y WHERE y.doc_id = lk.doc_id GROUP BY y.p)) AS max_span, CAST(sum(CASE WHEN p IS NULL THEN 1 ELSE 0 END) AS BIGINT) AS trees, CAST(sum(CASE WHEN p IS NULL AND z > 1 THEN 1 ELSE 0 END) AS BIGINT) AS useful_trees FROM lk GROUP BY 1")
 def forest_stats_org(spark, sf_dir):
-    return links.statistics(org_links(spark, sf_dir)).select("doc_id", "elements", "max_depth", "trees", "useful_trees")
+    return links.statistics(org_links(spark, sf_dir)).select("doc_id", "elements", "max_depth", "max_span", "trees", "useful_trees")
 
 
 @query("pointer_census", LINKS + ", pg AS (SELECT *, (row_number() OVER (ORDER BY doc_id, s) - 1) // 16 AS pg FROM lk), n AS (SELECT *, lead(pg) OVER (PARTITION BY doc_id, p ORDER BY s) AS sp FROM pg) SELECT 'employee' AS tag, count(rs) AS links, CAST(sum(CASE WHEN rs IS NOT NULL AND sp <> pg THEN 1 ELSE 0 END) AS BIGINT) AS cross_page, CAST(sum(CASE WHEN rs IS NOT NULL AND z > 100 THEN 1 ELSE 0 END) AS BIGINT) AS large_subtree FROM n")
@@ -288,17 +300,23 @@ def w4(spark, sf_dir):
 
 @query("cost_w0")
 def cost_w0(spark, sf_dir):
-    out = None
+    out, el = None, cut(forests.orderline(spark, sf_dir))
     for n in (20, 40, 80, 100, 150, 200):
-        one = costs([(n, *w1(spark, sf_dir, 56))], ("stack", "skip", "partial", "hop"), pool=n)
+        one = costs([(n, *w1(spark, sf_dir, 56, el=el))], ("stack", "skip", "partial", "hop"), pool=n)
         out = one if out is None else out.unionByName(one)
     return out
 
 
-QUERIES["cost_w1"] = lambda s, d: costs([(p, *w1(s, d, p)) for p in (92, 41, 15)])
+def swept(spark, sf_dir, make, steps, **options) -> DataFrame:
+    """Costs of all methods at all steps of a workload; the numbered document is written once for all of them."""
+    el = cut(forests.orderline(spark, sf_dir))
+    return costs([(x, *make(spark, sf_dir, x, el=el, **options)) for x in steps])
+
+
+QUERIES["cost_w1"] = lambda s, d: swept(s, d, w1, P1)
 QUERIES["cost_w1r"] = lambda s, d: costs([(p, *w1r(s, d, p)) for p in (85, 49, 32, 18, 8, 4)])
-QUERIES["cost_w2"] = lambda s, d: costs([(q, *w2(s, d, q, 256)) for q in (90, 40, 5)], ("stack", "skip", "partial", "rtree2"))
-QUERIES["cost_w3"] = lambda s, d: costs([(x, *w3(s, d, x, 256)) for x in (0, 4, 100)], ("stack", "skip", "partial", "rtree2"))
+QUERIES["cost_w2"] = lambda s, d: swept(s, d, w2, Q2, run=256)
+QUERIES["cost_w3"] = lambda s, d: swept(s, d, w3, X3, run=256)
 QUERIES["cost_w4"] = lambda s, d: costs(w4(s, d), ("stack", "skip", "partial", "hop"))
 QUERIES["cost_ablation"] = lambda s, d: costs([("a", *w2(s, d, 5, 256))], ("skip",), skip="a").unionByName(costs([("d", *w2(s, d, 5, 256))], ("skip",), skip="d")).unionByName(costs([("both", *w2(s, d, 5, 256))], ("skip",)))
 QUERIES["cost_self"] = lambda s, d: joins.self_join(emp_name(s, d)[0], "stack", emit="cost").select(F.lit(False).alias("useful"), "doc_id", "a_visited", "pairs").unionByName(joins.self_join(emp_name(s, d)[0], "stack", useful=True, emit="cost").select(F.lit(True).alias("useful"), "doc_id", "a_visited", "pairs"))
@@ -309,18 +327,15 @@ QUERIES["page_pairs"] = lambda s, d: joins.page_pairs(*emp_name(s, d), records=1
 # --- paths, updates, streams, summaries ------------------------------------------------------------------------------
 
 
-@query("path_org", ORG + ", mail AS (SELECT * FROM el WHERE tag = 'email') SELECT DISTINCT m.doc_id, m.s AS \"start\" FROM emp a JOIN emp b ON b.doc_id = a.doc_id AND a.s < b.s AND b.s < a.e JOIN mail m ON m.doc_id = b.doc_id AND b.s < m.s AND m.s < b.e AND m.lv = b.lv + 1 WHERE a.node_id % 10 = 3")
+@query("path_org", ORG + ", mail AS (SELECT * FROM el WHERE tag = 'email') SELECT DISTINCT m.doc_id, m.s AS \"start\" FROM emp a JOIN emp b ON b.doc_id = a.doc_id AND a.s < b.s AND b.s < a.e JOIN mail m ON m.doc_id = b.doc_id AND b.s < m.s AND m.s < b.e AND m.lv = b.lv + 1 WHERE a.lv = 4")
 def path_org(spark, sf_dir):
-    steps = [("", "employee", F.col("node_id") % 10 == 3), ("descendant", "employee", None), ("child", "email", None)]
+    steps = [("", "employee", F.col("level") == 4), ("descendant", "employee", None), ("child", "email", None)]
     return joins.path_query(forests.org(spark, sf_dir), steps).select("doc_id", "start")
 
 
 @query("updates_final", ORG + f"SELECT doc_id, s AS \"start\" FROM emp WHERE NOT {H2.format(k='node_id')} < 10")
 def updates_final(spark, sf_dir):
-    a = emp_name(spark, sf_dir)[0].cache()
-    early, late, gone = a.where(thin(F.col("node_id")) >= 10), a.where(thin(F.col("node_id")) < 10), a.where(thin(F.col("node_id"), SECOND) < 10)
-    log = late.select(F.lit(1).alias("version"), F.lit("insert").alias("op"), "*").unionByName(gone.select(F.lit(2).alias("version"), F.lit("delete").alias("op"), "*"))
-    return joins.apply_updates(early, log).select("doc_id", "start")
+    return joins.apply_updates(*update_log(spark, sf_dir)).select("doc_id", "start")
 
 
 for _kind, _active in (("passive", False), ("active", True)):
@@ -362,7 +377,7 @@ def path_org_mix(spark, sf_dir):
     return out
 
 
-QUERIES["path_text_org"] = lambda s, d: joins.select_path(forests.org(s, d), "//employee[node_id % 10 = 3]//employee/email").select("doc_id", "start")
+QUERIES["path_text_org"] = lambda s, d: joins.select_path(forests.org(s, d), "//employee[level = 4]//employee/email").select("doc_id", "start")
 SQL["path_text_org"] = SQL["path_org"]
 QUERIES["cost_tree_orders"] = lambda s, d: tree_variants(s, d, (("dfs", {}), ("bfs", {"order": "bfs"})))
 QUERIES["cost_tree_builds"] = lambda s, d: tree_variants(s, d, (("packed", {}), ("inserted", {"build": "inserted"})))
@@ -409,11 +424,18 @@ def session_contains(spark, sf_dir):
     return pairs.join(named, ["doc_id", "a_start"]).groupBy("doc_id", "session").agg(F.count("*").alias("n"))
 
 
-@query("setops_hits", ORG + f"SELECT a.doc_id, a.s AS a_start FROM emp a WHERE EXISTS (SELECT 1 FROM nam d WHERE d.doc_id = a.doc_id AND a.s < d.s AND d.s < a.e AND {H1.format(k='d.node_id')} < 8) INTERSECT SELECT a.doc_id, a.s FROM emp a WHERE EXISTS (SELECT 1 FROM nam d WHERE d.doc_id = a.doc_id AND a.s < d.s AND d.s < a.e AND {H2.format(k='d.node_id')} < 8)")
-def setops_hits(spark, sf_dir):
-    a, d = emp_name(spark, sf_dir)
-    hit = lambda test: joins.structural_join(a, d.where(test), how="semi_a").select("doc_id", "a_start")
-    return hit(thin(F.col("node_id")) < 8).intersect(hit(thin(F.col("node_id"), SECOND) < 8))
+_HOLDS = "SELECT a.doc_id, a.s AS a_start FROM emp a WHERE EXISTS (SELECT 1 FROM el d WHERE d.tag = '{tag}' AND d.doc_id = a.doc_id AND a.s < d.s AND d.s < a.e)"
+
+
+def holders(spark, sf_dir, tag) -> DataFrame:
+    el = forests.org(spark, sf_dir)
+    return joins.structural_join(el.where("tag = 'employee'"), el.where(F.col("tag") == tag), how="semi_a").select("doc_id", "a_start")
+
+
+QUERIES["setops_hits"] = lambda s, d: holders(s, d, "email").intersect(holders(s, d, "employee"))
+SQL["setops_hits"] = ORG + f"{_HOLDS.format(tag='email')} INTERSECT {_HOLDS.format(tag='employee')}"
+QUERIES["setops_except"] = lambda s, d: holders(s, d, "email").exceptAll(holders(s, d, "employee"))
+SQL["setops_except"] = ORG + f"{_HOLDS.format(tag='email')} EXCEPT {_HOLDS.format(tag='employee')}"
 
 
 @query("grouping_sets", ORG + "SELECT tag, lv AS level, count(*) AS n FROM el GROUP BY GROUPING SETS ((tag), (lv), ())")
@@ -455,7 +477,7 @@ def cost_updates(spark, sf_dir):
 @query("stream_token_pairs", ORG + PAIRS.format(a="emp", d="few").replace("few", "nam"))
 def stream_token_pairs(spark, sf_dir):
     at = f"{folder(spark)}/tokens-{uuid.uuid4().hex}"
-    online.tokens_of(*emp_name(spark, sf_dir)).coalesce(1).write.parquet(at)
+    online.tokens_of(*emp_name(spark, sf_dir)).repartition("doc_id").write.parquet(at)  # one micro-batch sorts each document's tokens
     stream = spark.readStream.schema(spark.read.parquet(at).schema).parquet(at)
     return online.drained(online.stream_stack_join(stream), "append", folder(spark))
 

@@ -21,7 +21,8 @@ def org_paths(spark: SparkSession, sf_dir: str, fanout: int = 2) -> DataFrame:
     rank = F.row_number().over(W.partitionBy("c_nationkey").orderBy("c_custkey"))
     staff = load(spark, sf_dir, "customer").select(F.col("c_nationkey").cast("long").alias("doc_id"), F.col("c_custkey").alias("node_id"), (F.col("c_acctbal") > 0).alias("mail"), rank.alias("r"))
     up = lambda acc: F.when(acc[0] > 1, F.concat(F.array(F.floor((acc[0] - 2) / fanout).cast("int") + 1), acc)).otherwise(acc)
-    chain = F.aggregate(F.sequence(F.lit(1), F.lit(40)), F.array(F.col("r").cast("int")), lambda acc, _: up(acc))
+    steps = F.lit(40) if fanout > 1 else F.col("r")  # ranks are 32-bit, so 40 halvings reach the top
+    chain = F.aggregate(F.sequence(F.lit(1), steps), F.array(F.col("r").cast("int")), lambda acc, _: up(acc))
     staff = staff.withColumn("path", F.concat(F.array(F.lit(0)), chain))
     parts = F.array(F.struct(F.lit("employee").alias("tag"), F.col("path").alias("path")), F.struct(F.lit("name").alias("tag"), F.concat("path", F.array(F.lit(NAME))).alias("path")))
     parts = F.when(F.col("mail"), F.concat(parts, F.array(F.struct(F.lit("email").alias("tag"), F.concat("path", F.array(F.lit(EMAIL))).alias("path"))))).otherwise(parts)

@@ -47,11 +47,27 @@ def tokens_of(a: DataFrame, d: DataFrame) -> DataFrame:
 
 
 def drained(frame: DataFrame, mode: str, folder: str) -> DataFrame:
-    """Runs a streaming frame over what is there now and gives the result table."""
-    name = f"drained_{uuid.uuid4().hex}"
-    query = frame.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", f"{folder}/{name}").trigger(availableNow=True).start()
-    query.awaitTermination()
-    return frame.sparkSession.table(name)
+    """Runs a streaming frame over what is there now and gives the result table, written to `folder`: nothing goes through the driver."""
+    at = f"{folder}/drained_{uuid.uuid4().hex}"
+    out = frame.writeStream.outputMode(mode).option("checkpointLocation", f"{at}-log").trigger(availableNow=True)
+    if mode == "append":
+        out = out.format("parquet").option("path", at)
+    else:  # each batch is the whole result so far
+        out = out.foreachBatch(lambda rows, _: rows.write.mode("overwrite").parquet(at))
+    out.start().awaitTermination()
+    return frame.sparkSession.read.schema(frame.schema).parquet(at)
+
+
+def session_join(spark: SparkSession, tops_at: str, events_at: str, late: str = "2 hours") -> DataFrame:
+    """(doc_id, session, at) of each event inside a session of its user: a join of two streams with watermarks on the axis of time.
+
+    The bounds of time let the engine drop state once both watermarks have passed it.
+    """
+    stream = lambda at: spark.readStream.schema(spark.read.parquet(at).schema).parquet(at)
+    tops = stream(tops_at).withWatermark("begins", late)
+    events = stream(events_at).withWatermark("ts", late)
+    inside = (F.col("user") == F.col("doc_id")) & (F.col("ts") > F.col("begins")) & (F.col("ts") < F.col("ends")) & (F.col("ts") < F.col("begins") + F.expr("interval 30 days"))
+    return tops.join(events, inside).select("doc_id", "session", "ts")
 
 
 def event_windows(spark: SparkSession, sf_dir: str, width: str = "1 hour", late: str = "2 hours") -> DataFrame:
