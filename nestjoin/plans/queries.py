@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import hashlib
 import tempfile
 import uuid
 from collections.abc import Callable
@@ -13,7 +14,7 @@ from pyspark.sql import functions as F
 from nestjoin.functions.containment import SECOND, PageLayout, thin
 from nestjoin.operators import forest as links
 from nestjoin.operators import joins, kernels, maintenance, numbering
-from nestjoin.sources import dom, forests
+from nestjoin.sources import dom, forests, store
 from nestjoin.streaming import online
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -47,6 +48,29 @@ def cut(df: DataFrame) -> DataFrame:
     return df.checkpoint()
 
 
+def stored(spark: SparkSession, sf_dir: str, tables: tuple[str, ...], make: Callable[[SparkSession, str], DataFrame]) -> DataFrame:
+    """Elements of a forest from the store: numbered and written once a session, by tag, as a join's lists are loaded and indexed
+    before it. Tables whose files have changed since are numbered anew."""
+    fs_path, conf, stamp = spark._jvm.org.apache.hadoop.fs.Path, spark._jsc.hadoopConfiguration(), []
+    for name in tables:
+        at = fs_path(f"{sf_dir}/{name}.parquet")
+        stamp += [f"{f.getPath()}:{f.getLen()}:{f.getModificationTime()}" for f in at.getFileSystem(conf).listStatus(at)]
+    key = hashlib.sha256("|".join([spark.sparkContext.applicationId, make.__name__, *stamp]).encode()).hexdigest()[:24]
+    path = f"{folder(spark)}/elements-{make.__name__}-{key}"
+    made, done = make(spark, sf_dir), fs_path(f"{path}/_SUCCESS")
+    if not done.getFileSystem(conf).exists(done):
+        store.write_elements(made, path, mode="overwrite")
+    return spark.read.schema(made.schema).parquet(path)
+
+
+def org(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return stored(spark, sf_dir, ("customer", "nation"), forests.org)
+
+
+def orderline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return stored(spark, sf_dir, ("orders", "lineitem"), forests.orderline)
+
+
 # --- the same forests in SQL -----------------------------------------------------------------------------------------
 
 ORG = f"""
@@ -88,7 +112,7 @@ d0 AS (SELECT l.k, CAST(s + 2 * j - 1 AS BIGINT) AS s FROM lin l JOIN ord USING
 
 
 def emp_name(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame]:
-    el = forests.org(spark, sf_dir)
+    el = org(spark, sf_dir)
     return el.where("tag = 'employee'"), el.where("tag = 'name'")
 
 
@@ -144,19 +168,19 @@ for _s in joins.STRATEGIES:
 
 def w1(spark, sf_dir, p: int = 55, run: int = 1, el: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
     """Orders of nine keys in ten; lines thinned to a share of the keys."""
-    el = el if el is not None else forests.orderline(spark, sf_dir)
+    el = el if el is not None else orderline(spark, sf_dir)
     key = F.floor(F.col("node_id") / run).cast("long")
     return el.where(F.col("tag") == "order").where(thin(key) >= 10), el.where(F.col("tag") == "lineitem").where(thin(key, SECOND) < p)
 
 
 def w2(spark, sf_dir, q: int, run: int = 1, el: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
-    el = el if el is not None else forests.orderline(spark, sf_dir)
+    el = el if el is not None else orderline(spark, sf_dir)
     key = F.floor(F.col("node_id") / run).cast("long")
     return el.where("tag = 'order'").where(thin(key) < q), el.where("tag = 'lineitem'").where((thin(key) >= q) | (thin(key, SECOND) < 86))
 
 
 def w3(spark, sf_dir, x: int, run: int = 1, el: DataFrame | None = None) -> tuple[DataFrame, DataFrame]:
-    el = el if el is not None else forests.orderline(spark, sf_dir)
+    el = el if el is not None else orderline(spark, sf_dir)
     key = F.floor(F.col("node_id") / run).cast("long")
     h1, h2 = thin(key), thin(key, SECOND)
     return el.where("tag = 'order'").where(h1 < 50), el.where("tag = 'lineitem'").where(((h1 < 50) & (h2 == 7)) | ((h1 >= 50) & (h2 < x)))
@@ -184,7 +208,7 @@ SQL["pc_self_employee"] = SQL["self_employee"] + " AND d.lv = a.lv + 1"
 
 def few(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
     """All employees, and all emails and departments: employees without an email below and departments, which none holds, stay alone."""
-    el = forests.org(spark, sf_dir)
+    el = org(spark, sf_dir)
     return el.where("tag = 'employee'"), el.where("tag in ('email', 'department')")
 
 
@@ -300,7 +324,7 @@ def w4(spark, sf_dir):
 
 @query("cost_w0")
 def cost_w0(spark, sf_dir):
-    out, el = None, cut(forests.orderline(spark, sf_dir))
+    out, el = None, orderline(spark, sf_dir)
     for n in (20, 40, 80, 100, 150, 200):
         one = costs([(n, *w1(spark, sf_dir, 56, el=el))], ("stack", "skip", "partial", "hop"), pool=n)
         out = one if out is None else out.unionByName(one)
@@ -309,7 +333,7 @@ def cost_w0(spark, sf_dir):
 
 def swept(spark, sf_dir, make, steps, **options) -> DataFrame:
     """Costs of all methods at all steps of a workload; the numbered document is written once for all of them."""
-    el = cut(forests.orderline(spark, sf_dir))
+    el = orderline(spark, sf_dir)
     return costs([(x, *make(spark, sf_dir, x, el=el, **options)) for x in steps])
 
 
@@ -330,7 +354,7 @@ QUERIES["page_pairs"] = lambda s, d: joins.page_pairs(*emp_name(s, d), records=1
 @query("path_org", ORG + ", mail AS (SELECT * FROM el WHERE tag = 'email') SELECT DISTINCT m.doc_id, m.s AS \"start\" FROM emp a JOIN emp b ON b.doc_id = a.doc_id AND a.s < b.s AND b.s < a.e JOIN mail m ON m.doc_id = b.doc_id AND b.s < m.s AND m.s < b.e AND m.lv = b.lv + 1 WHERE a.lv = 4")
 def path_org(spark, sf_dir):
     steps = [("", "employee", F.col("level") == 4), ("descendant", "employee", None), ("child", "email", None)]
-    return joins.path_query(forests.org(spark, sf_dir), steps).select("doc_id", "start")
+    return joins.path_query(org(spark, sf_dir), steps).select("doc_id", "start")
 
 
 @query("updates_final", ORG + f"SELECT doc_id, s AS \"start\" FROM emp WHERE NOT {H2.format(k='node_id')} < 10")
@@ -369,7 +393,7 @@ MIX = (("employee", "name"), ("employee", "email"), ("department", "employee"),
 
 @query("path_org_mix", ORG + " UNION ALL ".join(f"SELECT '{a}//{d}' AS pair, count(*) AS n FROM el a JOIN el d ON d.doc_id = a.doc_id AND a.s < d.s AND d.s < a.e WHERE a.tag = '{a}' AND d.tag = '{d}'" for a, d in MIX))
 def path_org_mix(spark, sf_dir):
-    el = forests.org(spark, sf_dir)
+    el = org(spark, sf_dir)
     out = None
     for a, d in MIX:
         one = joins.structural_join(el.where(F.col("tag") == a), el.where(F.col("tag") == d)).agg(F.count("*").alias("n")).select(F.lit(f"{a}//{d}").alias("pair"), "n")
@@ -377,7 +401,7 @@ def path_org_mix(spark, sf_dir):
     return out
 
 
-QUERIES["path_text_org"] = lambda s, d: joins.select_path(forests.org(s, d), "//employee[level = 4]//employee/email").select("doc_id", "start")
+QUERIES["path_text_org"] = lambda s, d: joins.select_path(org(s, d), "//employee[level = 4]//employee/email").select("doc_id", "start")
 SQL["path_text_org"] = SQL["path_org"]
 QUERIES["cost_tree_orders"] = lambda s, d: tree_variants(s, d, (("dfs", {}), ("bfs", {"order": "bfs"})))
 QUERIES["cost_tree_builds"] = lambda s, d: tree_variants(s, d, (("packed", {}), ("inserted", {"build": "inserted"})))
@@ -428,7 +452,7 @@ _HOLDS = "SELECT a.doc_id, a.s AS a_start FROM emp a WHERE EXISTS (SELECT 1 FROM
 
 
 def holders(spark, sf_dir, tag) -> DataFrame:
-    el = forests.org(spark, sf_dir)
+    el = org(spark, sf_dir)
     return joins.structural_join(el.where("tag = 'employee'"), el.where(F.col("tag") == tag), how="semi_a").select("doc_id", "a_start")
 
 
@@ -441,7 +465,7 @@ SQL["setops_except"] = ORG + f"{_HOLDS.format(tag='email')} EXCEPT {_HOLDS.forma
 @query("grouping_sets", ORG + "SELECT tag, lv AS level, count(*) AS n FROM el GROUP BY GROUPING SETS ((tag), (lv), ())")
 def grouping_sets(spark, sf_dir):
     tag, level = F.col("tag"), F.col("level")
-    return forests.org(spark, sf_dir).groupingSets([[tag], [level], []], tag, level).agg(F.count("*").alias("n"))
+    return org(spark, sf_dir).groupingSets([[tag], [level], []], tag, level).agg(F.count("*").alias("n"))
 
 
 @query("pointer_policies", LINKS + ", pg AS (SELECT *, (row_number() OVER (ORDER BY doc_id, s) - 1) // 16 AS pg FROM lk), n AS (SELECT *, lead(pg) OVER (PARTITION BY doc_id, p ORDER BY s) AS sp FROM pg) SELECT 'cross_page' AS policy, count(*) FILTER (rs IS NOT NULL AND sp <> pg) AS kept FROM n UNION ALL SELECT 'subtree', count(*) FILTER (rs IS NOT NULL AND z > 10) FROM n")
@@ -489,7 +513,7 @@ def stream_event_windows(spark, sf_dir):
 
 @query("cube_tag_level", ORG + "SELECT tag, lv AS level, count(*) AS n FROM el GROUP BY CUBE (tag, lv)")
 def cube_tag_level(spark, sf_dir):
-    return forests.org(spark, sf_dir).cube("tag", "level").agg(F.count("*").alias("n"))
+    return org(spark, sf_dir).cube("tag", "level").agg(F.count("*").alias("n"))
 
 
 @query("rollup_trade", "SELECT r_name, n_name, count(*) AS n FROM region JOIN nation ON n_regionkey = r_regionkey JOIN customer ON c_nationkey = n_nationkey GROUP BY ROLLUP (r_name, n_name)")

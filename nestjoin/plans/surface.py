@@ -13,7 +13,7 @@ from pyspark.sql.functions import pandas_udf, udtf
 
 from nestjoin.operators import forest as links
 from nestjoin.operators import joins, numbering
-from nestjoin.plans.queries import H1, LINKS, ORG, PAIRS, P1, QUERIES, SQL, X3, costs, cut, emp_name, folder, org_links, query, starts, w1, w1r, w3
+from nestjoin.plans.queries import H1, LINKS, ORG, PAIRS, P1, QUERIES, SQL, X3, costs, cut, emp_name, folder, org, org_links, orderline, query, starts, w1, w1r, w3
 from nestjoin.sources import dom, forests
 from nestjoin.streaming import online
 
@@ -51,7 +51,7 @@ SQL["pc_li_a"] = f"SELECT CAST(page_id AS BIGINT) AS doc_id, CAST(len(regexp_ext
 @query("pc_order_lineitem", "SELECT CAST(l_orderkey AS BIGINT) AS node_id, count(*) AS n FROM lineitem GROUP BY 1")
 def pc_order_lineitem(spark, sf_dir):
     """Lines that are children of an order, counted by order."""
-    el = forests.orderline(spark, sf_dir)
+    el = orderline(spark, sf_dir)
     a = el.where("tag = 'order'")
     pairs = joins.structural_join(a, el.where("tag = 'lineitem'"), axis="child")
     return pairs.groupBy("a_start").agg(F.count("*").alias("n")).join(a.select(F.col("start").alias("a_start"), "node_id"), "a_start").select("node_id", "n")
@@ -101,7 +101,7 @@ def versions_as_of(spark, sf_dir):
 @query("renumbered", ORG + "SELECT doc_id, tag, node_id, s AS \"start\", e AS \"end\" FROM el")
 def renumbered(spark, sf_dir):
     """Numbers with gaps, closed up again."""
-    return numbering.renumber(numbering.with_gaps(forests.org(spark, sf_dir), 10)).select("doc_id", "tag", "node_id", "start", "end")
+    return numbering.renumber(numbering.with_gaps(org(spark, sf_dir), 10)).select("doc_id", "tag", "node_id", "start", "end")
 
 
 @query("topk_per_department", ORG + f", pr AS ({PAIRS.format(a='emp', d='nam')}), c AS (SELECT doc_id, a_start, count(*) AS n FROM pr GROUP BY 1, 2) SELECT doc_id, a_start, n FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY n DESC, a_start) AS k FROM c) WHERE k <= 3")
@@ -140,7 +140,7 @@ def cost_io_share(spark, sf_dir):
 @query("cost_scaling")
 def cost_scaling(spark, sf_dir):
     """Costs on the first fifth, two fifths and so on of the single large document."""
-    el = cut(forests.orderline(spark, sf_dir))
+    el = orderline(spark, sf_dir)
     last = el.agg(F.max("node_id")).first()[0] or 0
     return costs([(n, *w1(spark, sf_dir, 25, el=el.where(F.col("node_id") <= last * n // 100))) for n in (20, 40, 60, 80, 100)], ("stack", "skip", "partial"))
 
@@ -152,7 +152,7 @@ def _pairs_sql(a: str, d: str, steps) -> str:
 
 
 def joined_pairs(spark, sf_dir, make, steps, **options) -> DataFrame:
-    el, out = cut(forests.orderline(spark, sf_dir)), None
+    el, out = orderline(spark, sf_dir), None
     for x in steps:
         one = joins.structural_join(*make(spark, sf_dir, x, el=el, **options)).agg(F.count("*").alias("pairs")).select(F.lit(x).alias("step"), "pairs")
         out = one if out is None else out.unionByName(one)
