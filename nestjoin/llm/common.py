@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 from collections.abc import Callable, Iterator
 
 import numpy as np
@@ -38,6 +39,25 @@ def remove_folder(spark: SparkSession, path: str) -> None:
     at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
 
 
+#: Tables that `written` made in this session and that nothing has removed yet.
+_WRITTEN: list[str] = []
+
+
+def written(df: DataFrame) -> DataFrame:
+    """The rows as a table in the shared folder: lineage is cut, and who reads it reads only the columns needed. The table stays
+    until `clear_written`."""
+    path = f"{shared_folder(df.sparkSession)}/table-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    _WRITTEN.append(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def clear_written(spark: SparkSession) -> None:
+    """Remove the tables of `written`; no DataFrame over them may be used after it."""
+    while _WRITTEN:
+        remove_folder(spark, _WRITTEN.pop())
+
+
 def input_bytes(df: DataFrame, unknown: int = 1 << 30) -> int:
     """The plan's estimate of the rows' size; `unknown` where it has none (rows of an RDD, say)."""
     size = int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())

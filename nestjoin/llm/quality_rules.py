@@ -12,7 +12,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from nestjoin.llm.common import SPACES, cut
+from nestjoin.llm.common import SPACES, cut, written
 
 #: Frequent function words by language.
 COMMON_WORDS = {
@@ -160,8 +160,9 @@ def barrier(df: DataFrame) -> DataFrame:
 
 
 def keep_good(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", **limits) -> DataFrame:
-    """The rows, all columns, that the rules keep: no shuffle of texts, which are read once for the references and once to be judged."""
-    counted = features(df, id_col, text_col, lang_col).select("lang_key", "n_words", "n_chars", "in_class", "in_common")  # what repeats isn't counted here
-    reference = cut(references(barrier(shares(barrier(counted)))))
-    rows = barrier(shares(barrier(features(df, id_col, text_col, lang_col, row=True))))
-    return barrier(judged(rows, reference, **limits).select("row", "kept")).where("kept").select("row.*")
+    """The rows, all columns, that the rules keep: no shuffle of texts. Each text is counted once: rows and counts are written side by
+    side, so the references read the narrow counts alone and the verdict reads the rows without counting again."""
+    rows = written(features(df, id_col, text_col, lang_col, row=True))
+    counted = rows.select("lang_key", "n_words", "n_chars", "in_class", "in_common")
+    reference = cut(references(barrier(shares(counted))))
+    return barrier(judged(barrier(shares(rows)), reference, **limits).select("row", "kept")).where("kept").select("row.*")
