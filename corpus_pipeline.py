@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 from nestjoin.llm import decontamination, mixing, quality_classifier, quality_rules, simhash
-from nestjoin.llm.common import remove_folder, shared_folder, table
+from nestjoin.llm.common import clear_written, remove_folder, shared_folder, table
 
 
 def classify(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -47,11 +47,13 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All stages one after the other; what a stage keeps is written to the shared folder and read again, then the stage before it goes."""
+    """All stages one after the other; what a stage keeps is written to the shared folder and read again, then the stage before it goes,
+    and so do the tables that the stage wrote for itself."""
     docs, base = table(spark, sf_dir, "documents"), f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
     for k, (name, stage) in enumerate(STAGES):
         stage(spark, docs, sf_dir).write.parquet(f"{base}/{k}-{name}")
         docs = spark.read.parquet(f"{base}/{k}-{name}")
+        clear_written(spark)
         if k:
             remove_folder(spark, f"{base}/{k - 1}-{STAGES[k - 1][0]}")
     return docs
