@@ -53,6 +53,32 @@ def tokens_of(html: str | None) -> list[str]:
     return TAGS.findall(HIDDEN.sub(lambda m: (m[1] or "") + (m[3] or ""), html or ""))
 
 
+def texts_of(html: str | None) -> list[str]:
+    """For each open tag, the characters from its end up to the next tag."""
+    clean = HIDDEN.sub(lambda m: (m[1] or "") + (m[3] or ""), html or "")
+    out = []
+    for m in TAGS.finditer(clean):
+        if not m[0].startswith("</"):
+            at = clean.find(">", m.end()) + 1
+            to = clean.find("<", at)
+            out.append(clean[at : to if to >= 0 else len(clean)] if at else "")
+    return out
+
+
+def dom_with_text(pages: DataFrame, unclosed: str = "enclosing") -> DataFrame:
+    """Elements of every page with `text`: what follows their open tag up to the next tag, as it is written."""
+    schema = T.StructType([*ELEMENT.fields, T.StructField("text", T.StringType())])
+
+    def work(batches):
+        from pyspark.sql.pandas.types import to_arrow_schema
+
+        for b in batches:
+            rows = [(i, *e, t) for i, h in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True) for e, t in zip(number_tokens(tokens_of(h), unclosed), texts_of(h), strict=True)]
+            yield pa.RecordBatch.from_arrays([pa.array(x, f.type) for x, f in zip(zip(*rows, strict=True) if rows else [[]] * 6, to_arrow_schema(schema), strict=True)], schema=to_arrow_schema(schema))
+
+    return pages.select(F.col("page_id").cast("long"), "html").mapInArrow(work, schema)
+
+
 def dom(pages: DataFrame, unclosed: str = "enclosing") -> DataFrame:
     """Elements of every page; a narrow map. Null and empty pages have none."""
 

@@ -86,6 +86,21 @@ def offsets(rows: DataFrame, parent: str, order: str, width: str = "width", span
     return ranged.withColumn("inner", inner).join(before, [parent, "range"]).withColumn("offset", F.col("before") + F.col("inner")).drop("inner", "before", "range")
 
 
+def inner_widths(rows: DataFrame, key: str, name: str) -> DataFrame:
+    """(name, inside): the widths that children take inside each parent."""
+    return rows.groupBy(F.col(key).alias(name)).agg(F.sum("width").alias("inside"))
+
+
+def widened(rows: DataFrame, inside: DataFrame, key: str) -> DataFrame:
+    """Adds `width`: what the children take and the row's own two numbers."""
+    return rows.join(inside, key, "left").withColumn("width", F.coalesce("inside", F.lit(0)) + 2).drop("inside")
+
+
+def under(rows: DataFrame, parents: DataFrame, link: str, own: str, key: str) -> DataFrame:
+    """Adds doc_id and `start` to children from their parents' (key, doc_id, start)."""
+    return offsets(rows, link, own).join(parents.select(F.col(key).alias(link), "doc_id", F.col("start").alias("up")), link).withColumn("start", F.col("up") + 1 + F.col("offset")).drop("up", "offset")
+
+
 def trade(spark: SparkSession, sf_dir: str) -> DataFrame:
     """region, nation, customer, order and lineitem, a document a region; `attr` is a customer's segment or a line's return flag.
 
@@ -95,16 +110,9 @@ def trade(spark: SparkSession, sf_dir: str) -> DataFrame:
     line = load(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_extendedprice", "l_returnflag")
     count = line.groupBy(F.col("l_orderkey").alias("o_orderkey")).agg((2 * F.count("*")).alias("inside"))
     order = load(spark, sf_dir, "orders").select("o_orderkey", "o_custkey").join(count, "o_orderkey", "left").withColumn("width", F.coalesce("inside", F.lit(0)) + 2).drop("inside")
-    total = lambda rows, key, name: rows.groupBy(F.col(key).alias(name)).agg(F.sum("width").alias("inside"))
-    wide = lambda rows, inside, key: rows.join(inside, key, "left").withColumn("width", F.coalesce("inside", F.lit(0)) + 2).drop("inside")
-    customer = wide(load(spark, sf_dir, "customer").select("c_custkey", "c_nationkey", "c_mktsegment"), total(order, "o_custkey", "c_custkey"), "c_custkey")
-    nation = wide(load(spark, sf_dir, "nation").select("n_nationkey", "n_regionkey"), total(customer, "c_nationkey", "n_nationkey"), "n_nationkey")
-    region = wide(load(spark, sf_dir, "region").select("r_regionkey"), total(nation, "n_regionkey", "r_regionkey"), "r_regionkey")
-
-    def under(rows, parents, link, own, key):
-        """Starts of children from their parents' (key, doc_id, start)."""
-        return offsets(rows, link, own).join(parents.select(F.col(key).alias(link), "doc_id", F.col("start").alias("up")), link).withColumn("start", F.col("up") + 1 + F.col("offset")).drop("up", "offset")
-
+    customer = widened(load(spark, sf_dir, "customer").select("c_custkey", "c_nationkey", "c_mktsegment"), inner_widths(order, "o_custkey", "c_custkey"), "c_custkey")
+    nation = widened(load(spark, sf_dir, "nation").select("n_nationkey", "n_regionkey"), inner_widths(customer, "c_nationkey", "n_nationkey"), "n_nationkey")
+    region = widened(load(spark, sf_dir, "region").select("r_regionkey"), inner_widths(nation, "n_regionkey", "r_regionkey"), "r_regionkey")
     region = region.withColumns({"doc_id": F.col("r_regionkey").cast("long"), "start": F.lit(1).cast("long")})
     nation = under(nation, region, "n_regionkey", "n_nationkey", "r_regionkey")
     customer = under(customer, nation, "c_nationkey", "c_custkey", "n_nationkey")
@@ -118,6 +126,21 @@ def trade(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out
 
 
+def supply(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """region, nation and supplier, a document a region; numbered like `trade`. Regions and nations without children are leaves."""
+    supplier = load(spark, sf_dir, "supplier").select("s_suppkey", "s_nationkey").withColumn("width", F.lit(2))
+    nation = widened(load(spark, sf_dir, "nation").select("n_nationkey", "n_regionkey"), inner_widths(supplier, "s_nationkey", "n_nationkey"), "n_nationkey")
+    region = widened(load(spark, sf_dir, "region").select("r_regionkey"), inner_widths(nation, "n_regionkey", "r_regionkey"), "r_regionkey")
+    region = region.withColumns({"doc_id": F.col("r_regionkey").cast("long"), "start": F.lit(1).cast("long")})
+    nation = under(nation, region, "n_regionkey", "n_nationkey", "r_regionkey")
+    supplier = under(supplier, nation, "s_nationkey", "s_suppkey", "n_nationkey")
+    out = None
+    for level, (tag, rows, key) in enumerate([("region", region, "r_regionkey"), ("nation", nation, "n_nationkey"), ("supplier", supplier, "s_suppkey")], 1):
+        one = rows.select("doc_id", F.lit(tag).alias("tag"), F.col("start").cast("long").alias("start"), (F.col("start") + F.col("width") - 1).cast("long").alias("end"), F.lit(level).alias("level"), F.col(key).cast("long").alias("node_id"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def sessions(spark: SparkSession, sf_dir: str, gap: int = 21_600_000_000) -> DataFrame:
     """session and event elements on the axis of microseconds, a document a user; a session ends after a pause of `gap`."""
     at = F.expr("timestampdiff(MICROSECOND, timestamp_ntz'1970-01-01 00:00:00', cast(ts as timestamp_ntz))")

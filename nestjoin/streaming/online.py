@@ -7,6 +7,7 @@ import uuid
 
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupStateTimeout
 
@@ -70,6 +71,34 @@ def session_join(spark: SparkSession, tops_at: str, events_at: str, late: str =
     return tops.join(events, inside).select("doc_id", "session", "ts")
 
 
+def split_late(rows: DataFrame, late: int, seen: int | None = None, span: int = 3_600_000_000) -> DataFrame:
+    """Adds `is_late`: the row's time `at` lies more than `late` behind the latest of the rows that arrived before it.
+
+    Rows arrive in order of (arrival, event_id); `seen` is the latest time of earlier batches. The running latest goes over ranges of
+    arrival first, so no window holds a whole batch.
+    """
+    ranged = rows.withColumn("range", F.floor(F.col("arrival") / span))
+    tops = ranged.groupBy("range").agg(F.max("at").alias("m"))
+    carried = tops.select("range", F.max("m").over(W.orderBy("range").rowsBetween(W.unboundedPreceding, -1)).alias("m0"))
+    own = F.max("at").over(W.partitionBy("range").orderBy("arrival", "event_id").rowsBetween(W.unboundedPreceding, -1))
+    latest = F.greatest("m", "m0", F.lit(seen).cast("long"))
+    marked = ranged.withColumn("m", own).join(F.broadcast(carried), "range")
+    return marked.withColumn("is_late", F.coalesce(latest - F.col("at") > late, F.lit(False))).drop("range", "m", "m0")
+
+
+def route_late(spark: SparkSession, source: str, folder: str, late: int) -> str:
+    """Runs over the new files of `source` and writes each batch to <folder>/rows, parted by `batch` and `is_late`: what is late goes to a side
+    output and isn't dropped. A batch that is run again overwrites its own rows; the latest time so far is read from earlier ones."""
+
+    def work(batch: DataFrame, number: int) -> None:
+        seen = spark.read.parquet(f"{folder}/rows").where(F.col("batch") < number).agg(F.max("at")).first()[0] if number else None
+        split_late(batch, late, seen).write.mode("overwrite").partitionBy("is_late").parquet(f"{folder}/rows/batch={number}")
+
+    stream = spark.readStream.schema(spark.read.parquet(source).schema).parquet(source)
+    stream.writeStream.foreachBatch(work).option("checkpointLocation", f"{folder}/log").trigger(availableNow=True).start().awaitTermination()
+    return f"{folder}/rows"
+
+
 def event_windows(spark: SparkSession, sf_dir: str, width: str = "1 hour", late: str = "2 hours") -> DataFrame:
     """Streaming counts by tumbling window and type."""
     schema = spark.read.parquet(f"{sf_dir}/events.parquet").schema
