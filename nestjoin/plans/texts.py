@@ -78,6 +78,16 @@ def path_good_lines(spark, sf_dir):
     return _words_in(text(spark, sf_dir).where("tag in ('line', 'word')").join(good, "doc_id", "left_semi"), "line")
 
 
+@query("text_passages", """
+WITH c AS (SELECT doc_id, b.text AS p, string_split(d.text, b.text) AS x FROM documents d JOIN benchmark b ON b.text <> '' AND contains(d.text, b.text)),
+u AS (SELECT doc_id, p, len(x) AS last, unnest(x) AS x, generate_subscripts(x, 1) AS i FROM c),
+v AS (SELECT *, sum(length(x) + length(p)) OVER (PARTITION BY doc_id, p ORDER BY i) AS e FROM u)
+SELECT DISTINCT doc_id, CAST(16 * (e - length(p)) + 1 AS BIGINT) AS "start", CAST(16 * e - 1 AS BIGINT) AS "end" FROM v WHERE i < last""")
+def text_passages(spark, sf_dir):
+    """Where texts of the benchmark occur in documents, as elements beside lines and sentences (they may cross those)."""
+    return prose.passages(forests.load(spark, sf_dir, "documents"), forests.load(spark, sf_dir, "benchmark").select("text")).select("doc_id", "start", "end")
+
+
 # --- pages -----------------------------------------------------------------------------------------------------------
 
 

@@ -62,3 +62,14 @@ def test_trees_built_by_insertion_find_the_same_pairs(spark, small):
     for step in (90, 40, 5):
         assert len({rows[step, v].pairs for v in ("sequential", "packed", "inserted")}) == 1
         assert rows[step, "inserted"].leaf_reads >= rows[step, "packed"].leaf_reads
+
+
+def test_passages(spark):
+    items = ["a b c d e f", "q\\\\E. r", "x", "", None, "--", "b c d e f g"]
+    texts = [(1, "a b c d e f g, a b c d e f"), (2, "see q\\\\E. r and x.x"), (3, None), (4, ""), (5, "a b c d e"), (6, "xx")]
+    docs = spark.createDataFrame(texts, "doc_id long, text string")
+    got = sorted((r.doc_id, (r.start - 1) // prose.SCALE, (r.end + 1) // prose.SCALE) for r in prose.passages(docs, spark.createDataFrame([(i,) for i in items], "text string")).collect())
+    want = [(i, m.start(), m.end()) for i, t in texts for p in ("a b c d e f", "q\\\\E. r", "b c d e f g") for m in re.finditer(re.escape(p), t or "")]
+    want += [(2, m.start(), m.end()) for m in re.finditer("x", texts[1][1])]  # not in 6, where no term is x
+    assert got == sorted(want)
+    assert prose.passages(docs, spark.createDataFrame([], "text string")).count() == 0
