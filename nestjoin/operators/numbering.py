@@ -11,11 +11,12 @@ def number_from_paths(df: DataFrame, doc: str = "doc_id", path: str = "path") ->
     """Adds start, end and level to rows with an array path (the root's has one step); siblings are ordered by their step.
 
     A subtree's size is the count of paths that the own path begins: prefixes are counted with a map-side combine. With
-    preorder rank r and level l, start = 2r - l + 2: r elements opened before, r - (l - 1) of them closed.
+    preorder rank r and level l, start = 2r - l + 2: r elements opened before, r - (l - 1) of them closed. The join is told to shuffle: sizes of generated paths are underestimated, and a broadcast
+    list would have to fit the driver.
     """
     counts = df.select(doc, F.explode(F.transform(F.sequence(F.lit(1), F.size(path)), lambda k: F.slice(path, 1, k))).alias("prefix")).groupBy(doc, "prefix").agg(F.count("*").alias("size"))
     ranked = df.withColumn("rank", F.row_number().over(W.partitionBy(doc).orderBy(path)) - 1).withColumn("level", F.size(path))
-    sized = ranked.join(counts.withColumnRenamed("prefix", path), [doc, path])
+    sized = ranked.hint("merge").join(counts.withColumnRenamed("prefix", path), [doc, path])
     start = (2 * F.col("rank") - F.col("level") + 2).cast("long")
     return sized.withColumn("start", start).withColumn("end", (start + 2 * F.col("size") - 1).cast("long")).drop("rank", "size")
 
