@@ -3,6 +3,7 @@
 import collections
 import hashlib
 import math
+import random
 import re
 
 import numpy as np
@@ -225,6 +226,39 @@ def test_url_filter(spark, small):
     assert url_filter.url_verdicts(pages.limit(0), URL_RULES).count() == 0
 
 
+def test_url_models_count_every_decided_url(spark):
+    """More URLs a verdict than any sample took; scores are those of plain models over all of them, copies and reruns change nothing."""
+    urls = [f"http://{'abc'[i % 3]}{i * 7919 % 10007}.{kind}/{i}" for i in range(12_000) for kind in ("com", "net/fr")]
+    other = ["http://a1.org/1", "http://c5.com.org/x?y#é", "", None, "none/of/it", "http://c5.com.org/x?y#é"]
+    pages = spark.createDataFrame([(i, u) for i, u in enumerate(urls + other)] + [(None, "http://x.org")] * 3, "page_id long, url string")
+    got = url_filter.url_verdicts(pages, URL_RULES).collect()
+    assert len(got) == len(urls) + len(other) + 3 and all((r.score is None) == (r.rule is not None) for r in got)
+    assert sorted(map(str, got)) == sorted(map(str, url_filter.url_verdicts(pages, URL_RULES).collect()))
+    text = lambda u: (u or "").partition("://")[2] or u or ""
+    hashes = {r.t: r.h for r in spark.createDataFrame([(text(u),) for u in urls], "t string").select("t", F.xxhash64("t").alias("h")).collect()}
+    models, tune = [], {}
+    for kind, top in (("block", ".net/"), ("allow", ".com/")):
+        of = {t: h for t, h in hashes.items() if top in t}
+        tune[kind] = [t for t, h in of.items() if (h % 5 == 0 or h == min(of.values())) and h != max(of.values())]
+        models.append(url_filter.Markov(sorted(of.keys() - set(tune[kind]))))
+    score = lambda t: sum(math.log(models[0].probability(g[:-1], g[-1]) / models[1].probability(g[:-1], g[-1])) for g in url_filter.sequences(t)) / (len(t) + 1)
+    found = {r.page_id: r for r in got if r.rule is None}
+    cuts = {r.verdict for r in got if r.rule is None}
+    for i, u in enumerate(other, len(urls)):
+        assert math.isclose(found[i].score, score(text(u)), abs_tol=1e-8), u
+    low = max(map(score, tune["allow"]))
+    assert low < min(map(score, tune["block"])) and all(r.verdict == "allow" for r in found.values() if r.score <= low) and cuts <= {"allow", "block"}
+
+
+def test_url_threshold_is_the_best_of_all_scores(spark):
+    rng = random.Random(5)
+    rows = [(k, rng.choice([rng.gauss(m, 0.4), round(rng.gauss(m, 0.4), 1)])) for k, m in (("allow", -0.2), ("block", 0.3)) for _ in range(300 if m < 0 else 170)]
+    marks, best = sorted({s for _, s in rows}), (0, 0)
+    for s, to in zip(marks, [*marks[1:], marks[-1] + 1], strict=True):
+        best = max(best, (sum(k == "allow" and x <= s for k, x in rows) * 170 + sum(k == "block" and x > s for k, x in rows) * 300, (s + to) / 2))
+    assert url_filter.threshold(spark.createDataFrame(rows, "verdict string, score double")) == best[1]
+
+
 def test_markov_is_a_distribution():
     m = url_filter.Markov(["abcab", "abd"], order=3)
     for context in ("", "a", "ab", "zz", "\x02\x02\x02"):
